@@ -26,11 +26,11 @@ from rankfence.llm.labelled import Sample, labelled_sample, remainder
 TRAIN_PER_CLASS = 3000
 TRAIN_BYTES = 48 << 20
 #: Bytes of a window, before it is stretched to the next word.
-WINDOW = 32
+WINDOW = 48
 LEVEL = 3
 #: Segments of the toxic dictionary, and bytes of the part that both dictionaries share.
 SEGMENTS = 80
-COMMON_BYTES = 3800
+COMMON_BYTES = 8000
 #: Bytes that a window must save before they count.
 NOISE = 2
 THRESHOLD = 0.7

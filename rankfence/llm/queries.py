@@ -6,15 +6,25 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankfence.llm import op04_mixing, op06_exact_dedup, op07_topk
+from rankfence.llm import op03_quality, op04_mixing, op05_toxicity, op06_exact_dedup, op07_topk, op10_minhash
 from rankfence.llm.common import read_table
 from rankfence.llm.sql import ORACLE
 
 
+def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    return op03_quality.score(docs, op03_quality.fit(docs, read_table(spark, sf_dir, "labels")))
+
+
 def op4_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op04_mixing.repetitions(read_table(spark, sf_dir, "documents"))
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    return op05_toxicity.score(docs, op05_toxicity.fit(docs, read_table(spark, sf_dir, "labels")))
+
+
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op06_exact_dedup.exact_dedup(read_table(spark, sf_dir, "documents"))
 
@@ -24,8 +34,12 @@ def op7_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op07_topk.top_k(vectors.where("vec_id % 50 = 0"), vectors)
 
 
+def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op10_minhash.near_duplicates(read_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op4_source_mixing, op6_exact_dedup, op7_exact_topk)}
+    return {f.__name__: f for f in (op3_quality_classifier, op4_source_mixing, op5_toxicity, op6_exact_dedup, op7_exact_topk, op10_minhash_near_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
