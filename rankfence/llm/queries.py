@@ -6,10 +6,22 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankfence.llm import op03_quality, op04_mixing, op05_toxicity, op06_exact_dedup, op07_topk, op10_minhash
+from rankfence.llm import op01_suffix, op02_pieces, op03_quality, op04_mixing, op05_toxicity, op06_exact_dedup, op07_topk, op10_minhash
 from rankfence.llm.common import read_table
 from rankfence.llm.sql import ORACLE
 
+#: Where the public tokenizers' vocabulary files lie on the driver.
+TOKENIZERS = "/opt/tokenizers"
+
+
+def op1_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op01_suffix.remove_repeats(read_table(spark, sf_dir, "documents")).drop("span_begins", "span_stops")
+
+
+def op2_sentencepiece(spark: SparkSession, sf_dir: str, tokenizers: str = TOKENIZERS) -> DataFrame:
+    vocabulary = op02_pieces.Vocabulary.load(f"{tokenizers}/piece_bpe_32k.model")
+    return op02_pieces.encode_documents(read_table(spark, sf_dir, "documents"), vocabulary)
+
 
 def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
@@ -39,7 +51,7 @@ def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_quality_classifier, op4_source_mixing, op5_toxicity, op6_exact_dedup, op7_exact_topk, op10_minhash_near_dedup)}
+    return {f.__name__: f for f in (op1_suffix_array_dedup, op2_sentencepiece, op3_quality_classifier, op4_source_mixing, op5_toxicity, op6_exact_dedup, op7_exact_topk, op10_minhash_near_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
