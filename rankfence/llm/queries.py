@@ -6,7 +6,8 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankfence.llm import op01_suffix, op02_pieces, op03_quality, op04_mixing, op05_toxicity, op06_exact_dedup, op07_topk, op10_minhash
+from rankfence.llm import op01_suffix, op02_pieces, op03_quality, op04_mixing, op05_toxicity, op06_exact_dedup, op07_topk, op08_packing, op09_token_counts, op10_minhash
+from rankfence.llm.bpe import ByteTokenizer
 from rankfence.llm.common import read_table
 from rankfence.llm.sql import ORACLE
 
@@ -46,12 +47,20 @@ def op7_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op07_topk.top_k(vectors.where("vec_id % 50 = 0"), vectors)
 
 
+def op8_packed_rows(spark: SparkSession, sf_dir: str, tokenizers: str = TOKENIZERS) -> DataFrame:
+    return op08_packing.pack(read_table(spark, sf_dir, "documents"), ByteTokenizer.load(f"{tokenizers}/byte_bpe_50k.tiktoken"))
+
+
+def op9_token_counts(spark: SparkSession, sf_dir: str, tokenizers: str = TOKENIZERS) -> DataFrame:
+    return op09_token_counts.section_counts(read_table(spark, sf_dir, "documents"), ByteTokenizer.load(f"{tokenizers}/byte_bpe_50k.tiktoken"))
+
+
 def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op10_minhash.near_duplicates(read_table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_suffix_array_dedup, op2_sentencepiece, op3_quality_classifier, op4_source_mixing, op5_toxicity, op6_exact_dedup, op7_exact_topk, op10_minhash_near_dedup)}
+    return {f.__name__: f for f in (op1_suffix_array_dedup, op2_sentencepiece, op3_quality_classifier, op4_source_mixing, op5_toxicity, op6_exact_dedup, op7_exact_topk, op8_packed_rows, op9_token_counts, op10_minhash_near_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
