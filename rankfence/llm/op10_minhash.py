@@ -26,6 +26,9 @@ SIMILARITY = 75
 #: 32 bands of 4 coordinates: a pair at 0.75 is missed with probability 5e-6.
 BANDS, ROWS = 32, 4
 RING_BITS = 20
+#: Documents in a block of a bucket, and rows that a task compares, about.
+BLOCK_ROWS = 512
+TASK_ROWS = 4096
 
 _RING = 1 << RING_BITS
 _COORDINATES = BANDS * ROWS
@@ -69,8 +72,8 @@ def shingle_sets(texts: list[bytes], words: int = WORDS) -> list[np.ndarray]:
             if n >= words:
                 out.append(np.unique(rolled[first : last - words + 1]))
             elif n:
-                whole = (hashes[first:last] * multiplier[:n]).sum(dtype=np.uint64) + np.uint64(n) * np.uint64(0xC2B2AE3D27D4EB4F)
-                out.append(mix64(np.array([whole])))
+                whole = (hashes[first:last] * multiplier[:n]).sum(dtype=np.uint64, keepdims=True)
+                out.append(mix64(whole + np.full(1, n, dtype=np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)))
             else:
                 out.append(np.zeros(0, dtype=np.uint64))
     return out
@@ -130,37 +133,109 @@ def _confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
 
+def shared_counts(left: list[np.ndarray], right: list[np.ndarray], columns: int = 4096) -> np.ndarray:
+    """Sizes of the intersections of every set on the left with every set on the right."""
+    sizes = np.array([len(s) for s in (*left, *right)])
+    flat, owner = np.concatenate([*left, *right]), np.repeat(np.arange(len(sizes)), sizes)
+    order = np.argsort(flat, kind="stable")
+    flat, owner = flat[order], owner[order]
+    number = np.cumsum(np.r_[True, flat[1:] != flat[:-1]]) - 1
+    on_left, on_right = np.bincount(number, weights=owner < len(left)), np.bincount(number, weights=owner >= len(left))
+    useful = ((on_left > 0) & (on_right > 0))[number]
+    owner = owner[useful]
+    number = np.unique(number[useful], return_inverse=True)[1] if useful.any() else number[:0]
+    out = np.zeros((len(left), len(right)))
+    for a in range(0, int(number.max()) + 1 if len(number) else 0, columns):
+        first, last = np.searchsorted(number, [a, a + columns])
+        marks = np.zeros((len(sizes), columns), dtype=np.float32)
+        marks[owner[first:last], number[first:last] - a] = 1
+        out += marks[: len(left)] @ marks[len(left) :].T
+    return out.astype(np.int64)
+
+
+def block_links(ids: np.ndarray, labels: np.ndarray, sets: list[np.ndarray], first: np.ndarray, second: np.ndarray) -> list[tuple[int, int]]:
+    """Links between rows `first` and rows `second` of a block whose components differ: enough of them to join all that are linked."""
+    sizes = np.array([len(s) for s in sets])
+    common = shared_counts([sets[i] for i in first], [sets[j] for j in second])
+    union = sizes[first][:, None] + sizes[second][None, :] - common
+    rows, cols = np.nonzero((100 * common >= SIMILARITY * union) & (labels[first][:, None] != labels[second][None, :]))
+    parent: dict[int, int] = {}
+
+    def root(x: int) -> int:
+        while parent.get(x, x) != x:
+            x = parent[x]
+        return x
+
+    links = []
+    for i, j in zip(first[rows].tolist(), second[cols].tolist(), strict=True):
+        x, y = root(int(labels[i])), root(int(labels[j]))
+        if x != y:
+            parent[max(x, y)] = min(x, y)
+            links.append((int(ids[i]), int(ids[j])))
+    return links
+
+
+def _across(table: pa.Table) -> pa.Table:
+    """The blocks of buckets dealt to one task -> links between their components."""
+    table = table.combine_chunks().sort_by([("band", "ascending"), ("one", "ascending"), ("two", "ascending")])
+    band, one, two, block, ids, labels = (table.column(c).to_numpy() for c in ("band", "one", "two", "block", "id", "component"))
+    lists = table.column("shingles").combine_chunks()
+    offsets, values = lists.offsets.to_numpy(), lists.values.to_numpy()
+    sets = [values[a:b] for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)]
+    heads = np.flatnonzero(np.r_[True, (band[1:] != band[:-1]) | (one[1:] != one[:-1]) | (two[1:] != two[:-1])]) if len(band) else []
+    links: set[tuple[int, int]] = set()
+    for a, b in zip(heads, np.r_[heads[1:], len(band)], strict=True):
+        rows = np.arange(a, b)
+        first, second = rows[block[a:b] == one[a]], rows[block[a:b] == two[a]]
+        if len(first) and len(second):
+            links.update(block_links(ids, labels, sets, first, second))
+    return pa.table({"a": pa.array([x for x, _ in links], pa.int64()), "b": pa.array([y for _, y in links], pa.int64())})
+
+
 def sketches(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, digest of the set, band keys; the last two are null for an empty set."""
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(_sketch, "doc_id long, n_shingles long, digest binary, bands array<long>")
 
 
-def confirmed(pairs: DataFrame, docs: DataFrame, sizes: DataFrame) -> DataFrame:
-    """The pairs (a, b) of doc_ids whose full sets are similar enough.
-
-    Pairs whose sizes alone rule them out go first.  The sets are made again from the whole texts of the
-    documents that are left, and each pair meets both in two joins.
-    """
-    of = lambda side: sizes.select(F.col("id").alias(side), F.col("n_shingles").alias(f"n_{side}"))
+def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs (a, b) of ids whose full sets are similar enough; pairs whose sizes alone rule them out go first."""
+    of = lambda side: sets.select(F.col("id").alias(side), F.size("shingles").alias(f"n_{side}"))
     possible = pairs.join(of("a"), "a").join(of("b"), "b").where(f"100 * least(n_a, n_b) >= {SIMILARITY} * greatest(n_a, n_b)").select("a", "b")
     possible = materialise(possible, "pairs")
-    ids = possible.select(F.col("a").alias("id")).unionByName(possible.select(F.col("b").alias("id"))).distinct()
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(ids, "id")
-    sets = materialise(texts.mapInArrow(_sets, "id long, shingles array<long>"), "sets")
-    left = sets.select(F.col("id").alias("a"), F.col("shingles").alias("left"))
+    left = sets.join(possible.select(F.col("a").alias("id")).distinct(), "id", "left_semi").select(F.col("id").alias("a"), F.col("shingles").alias("left"))
     right = sets.select(F.col("id").alias("b"), F.col("shingles").alias("right"))
-    return possible.join(left, "a").join(right, "b").select("a", "b", "left", "right").mapInArrow(_confirm, "a long, b long")
+    return possible.join(right, "b").join(left, "a").select("a", "b", "left", "right").mapInArrow(_confirm, "a long, b long")
+
+
+def links_across(members: DataFrame, reached: DataFrame, sets: DataFrame, block_rows: int = BLOCK_ROWS, task_rows: int = TASK_ROWS) -> DataFrame:
+    """Links between different components that share a bucket of a band.
+
+    Buckets that hold one component have nothing to tell.  The others are split into blocks of about
+    block_rows documents, and every two blocks of a bucket meet in one task, which compares the full sets and
+    returns as many links as join what is linked, so the output is bounded by the documents and no list of
+    pairs is ever made.
+    """
+    placed = members.join(reached, "id", "left").select("band", "id", F.coalesce("component", "id").alias("component"))
+    open_ = placed.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("rows")).where("low < high")
+    open_ = open_.select("band", F.ceil(F.col("rows") / F.lit(block_rows)).cast("long").alias("blocks"))
+    apart = placed.join(open_, "band").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")))
+    # A document of block k meets the blocks up to k as the second side and those from k on as the first.
+    meets = F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda x: F.struct(F.least(x, F.col("block")).alias("one"), F.greatest(x, F.col("block")).alias("two")))
+    dealt = materialise(apart.withColumn("meets", F.explode(meets)).select("band", "id", "component", "block", "meets.one", "meets.two"), "apart")
+    tasks = max(1, -(-dealt.count() // task_rows))
+    placed = dealt.withColumn("task", F.pmod(F.xxhash64("band", "one", "two"), F.lit(tasks).cast("long")))
+    return placed.join(sets, "id").groupBy("task").applyInArrow(_across, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """Every row: doc_id, n_shingles, component_id, kept.
 
     Documents with equal sets are folded into a class first, represented by its smallest doc_id, so copies
-    cost one row each whatever their number.  In each bucket of a band the representatives are paired with the
-    smallest of the bucket, and each is first checked against the one it shares most bands with.  What those
-    links leave apart is not given up: every pair of one bucket that lies in different components by then is
-    checked as well, so a link between two components is found by whichever pair carries it, while pairs that
-    are connected already are never made.
+    cost one row each whatever their number.  Each bucket of a band names as its head the representative with
+    the most company over all bands, which in a family of copies is the text they were made from; each
+    representative is first checked against the head that it shares most bands with.  What those links leave
+    apart is not given up: in every bucket that holds different components by then, all pairs between them are
+    checked, block by block.
 
     Null and empty texts have an empty set and are linked with nothing.  Rows that repeat a doc_id with the
     same text get the same answer; a null doc_id is linked with nothing and kept.  An empty table gives an
@@ -168,29 +243,22 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     """
     sketch = materialise(sketches(docs), "sketches")
     classes = sketch.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("id"))
-    leaders = sketch.select(F.col("doc_id").alias("id"), "n_shingles", "bands", F.col("digest").alias("own")).join(classes, "id").where("own = digest").dropDuplicates(["id"]).select("id", "n_shingles", "bands")
-    leaders = materialise(leaders, "leaders")
-    sizes = leaders.select("id", "n_shingles")
-    banded = leaders.select("id", F.explode("bands").alias("band"))
-    buckets = banded.groupBy("band").agg(F.min("id").alias("head"), F.count(F.lit(1)).alias("members")).where("members > 1").select("band", "head")
-    members = materialise(banded.join(buckets, "band").select("band", "head", "id"), "buckets")
-
-    stars = members.where("id <> head").groupBy("head", "id").agg(F.count(F.lit(1)).alias("shared"))
-    nearest = stars.groupBy("id").agg(F.max(F.struct("shared", (-F.col("head")).alias("minus"))).alias("best")).select((-F.col("best.minus")).alias("a"), F.col("id").alias("b"))
-    first = materialise(confirmed(nearest, docs, sizes), "links")
-    reached = components(first)
-
-    # Only buckets that still hold more than one component matter.
-    placed = members.join(reached, "id", "left").select("band", "id", F.coalesce("component", "id").alias("component"))
-    open_ = placed.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("band")
-    apart = materialise(placed.join(open_, "band"), "apart")
-    one = apart.select("band", F.col("id").alias("a"), F.col("component").alias("ca"))
-    two = apart.select("band", F.col("id").alias("b"), F.col("component").alias("cb"))
-    across = one.join(two, "band").where("ca < cb").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    untried = across.join(nearest, ["a", "b"], "left_anti")
-    links = first.unionByName(confirmed(untried, docs, sizes))
-    final = components(links)
-    labelled = classes.join(final, "id", "left").select(F.col("digest").alias("set"), F.coalesce("component", "id").alias("component"))
+    leaders = sketch.select(F.col("doc_id").alias("id"), "bands", F.col("digest").alias("own")).join(classes, "id").where("own = digest").dropDuplicates(["id"])
+    banded = materialise(leaders.select("id", F.explode("bands").alias("band")), "bands")
+    buckets = banded.groupBy("band").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
+    members = materialise(banded.join(buckets, "band").select("band", "id", "members"), "buckets")
+
+    company = members.groupBy("id").agg(F.sum("members").alias("company"))
+    ranked = members.join(company, "id").select("band", "id", "company")
+    heads = ranked.groupBy("band").agg(F.max(F.struct("company", (-F.col("id")).alias("minus"))).alias("head")).select("band", F.col("head.company").alias("weight"), (-F.col("head.minus")).alias("head"))
+    stars = members.select("band", "id").join(heads, "band").where("id <> head").groupBy("id", "head", "weight").agg(F.count(F.lit(1)).alias("shared"))
+    nearest = stars.groupBy("id").agg(F.max(F.struct("shared", "weight", (-F.col("head")).alias("minus"))).alias("best")).select((-F.col("best.minus")).alias("a"), F.col("id").alias("b"))
+
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(company.select("id"), "id").dropDuplicates(["id"])
+    sets = materialise(texts.mapInArrow(_sets, "id long, shingles array<long>"), "sets")
+    first = materialise(confirmed(nearest, sets), "links")
+    links = first.unionByName(links_across(members.select("band", "id"), components(first), sets))
+    labelled = classes.join(components(links), "id", "left").select(F.col("digest").alias("set"), F.coalesce("component", "id").alias("component"))
     component = F.coalesce(F.when(F.col("doc_id").isNotNull(), F.col("component")), F.col("doc_id"))
     return sketch.join(labelled, sketch["digest"] == F.col("set"), "left").select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))
 
