@@ -3,10 +3,11 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 
 def ship_package(spark: SparkSession) -> None:
@@ -21,3 +22,28 @@ def ship_package(spark: SparkSession) -> None:
             target.write(path, f"rankfence/{path.relative_to(root)}")
     context.addPyFile(str(archive))
     context._rankfence_shipped = True
+
+
+def shared_dir(spark: SparkSession) -> str:
+    """The cluster's shared checkpoint folder; a temporary one is set only where the session has none (tests)."""
+    configured = spark.conf.get("spark.checkpoint.dir", None)
+    if configured:
+        return configured
+    context = spark.sparkContext
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(tempfile.mkdtemp(prefix="rankfence-checkpoint-"))
+    return context.getCheckpointDir()
+
+
+def materialise(df: DataFrame, label: str) -> DataFrame:
+    """Write a step as Parquet in the shared folder and read it back.
+
+    The lineage is cut with files that every executor sees, so a lost executor costs a re-read; a Python
+    sampling stage is not run twice.  The files go when the session ends.
+    """
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/rankfence/{label}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(target)
+    return spark.read.schema(df.schema).parquet(path)
