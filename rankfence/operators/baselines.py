@@ -188,7 +188,7 @@ def marker_quantiles(df: DataFrame, value: str, fractions: list[Fraction], order
                 for m in held:
                     m.add(x)
         if seen:
-            yield pa.RecordBatch.from_pydict({"i": list(range(len(held))), "seen": [seen] * len(held), "estimate": [m.value() for m in held]})
+            yield pa.RecordBatch.from_arrays([pa.array(range(len(held)), pa.int32()), pa.array([seen] * len(held), pa.int64()), pa.array([m.value() for m in held], pa.float64())], names=["i", "seen", "estimate"])
 
     narrow = df.select(F.col(value).cast("double").alias("v"), *([F.col(order).alias("o")] if order else []))
     if order:
@@ -306,6 +306,7 @@ def native_quantiles(df: DataFrame, value: str, fractions: list[Fraction], kind:
         df = sketch
     else:
         raise ValueError(f"unknown kind {kind}")
-    found = (df if kind != "kll" else df).select(*[c.alias(f"q{i}") for i, c in enumerate(cells)]) if kind == "kll" else df.agg(*[c.alias(f"q{i}") for i, c in enumerate(cells)])
+    named = [c.alias(f"q{i}") for i, c in enumerate(cells)]
+    found = df.select(*named) if kind == "kll" else df.agg(*named)
     entries = F.array(*[F.struct(F.lit(f.num).alias("num"), F.lit(f.den).alias("den"), F.col(f"q{i}").alias("value")) for i, f in enumerate(fractions)])
     return found.select(F.explode(entries).alias("e")).select("e.*")

@@ -507,10 +507,11 @@ register(
 
 
 def discretize_support(spark: SparkSession, d: str) -> DataFrame:
-    """Support of quantity and discount parts and of their pairs; the parts are cut at the exact quintiles."""
+    """Support of quantity and discount parts and of their pairs, -1 standing for any; the parts are cut at the exact quintiles."""
     rows = load(spark, d, "lineitem")
     cuts = {c: sorted({r["value"] for r in exact.exact_quantiles(rows, c, qtiles(5), f.samples(spark, d)).collect()}) for c, f in (("l_quantity", TIES), ("l_discount", FEW_VALUES))}
-    return apps.pair_support(apps.discretize(rows, cuts), "l_quantity_part", "l_discount_part")
+    found = apps.pair_support(apps.discretize(rows, cuts), "l_quantity_part", "l_discount_part")
+    return found.select(*[F.coalesce(c, F.lit(-1)).alias(c) for c in ("l_quantity_part", "l_discount_part")], "rows")
 
 
 def _quintile_part(c: str) -> str:
@@ -522,7 +523,7 @@ register(
     discretize_support,
     f"""WITH qd AS (SELECT DISTINCT l_quantity FROM lineitem), dd AS (SELECT DISTINCT l_discount FROM lineitem),
 qp AS (SELECT l_quantity, {_quintile_part('l_quantity')} AS l_quantity_part FROM qd l), dp AS (SELECT l_discount, {_quintile_part('l_discount')} AS l_discount_part FROM dd l)
-SELECT l_quantity_part, l_discount_part, count(*) AS rows FROM lineitem JOIN qp USING (l_quantity) JOIN dp USING (l_discount) GROUP BY GROUPING SETS ((l_quantity_part, l_discount_part), (l_quantity_part), (l_discount_part))""",
+SELECT coalesce(l_quantity_part, -1) AS l_quantity_part, coalesce(l_discount_part, -1) AS l_discount_part, count(*) AS rows FROM lineitem JOIN qp USING (l_quantity) JOIN dp USING (l_discount) GROUP BY GROUPING SETS ((l_quantity_part, l_discount_part), (l_quantity_part), (l_discount_part))""",
 )
 register(
     "embedding_dim_fences",
@@ -570,19 +571,19 @@ SELECT 'union' AS operation, count(*) AS rows FROM (SELECT v FROM a UNION SELECT
 )
 register(
     "events_tumbling_fences",
-    lambda s, d: _grouped(load(s, d, "events").withColumn("day", F.date_trunc("day", "ts").cast("date")), "value", "event_id", 1000, 5, ("day",)),
-    _grouped_sql("(SELECT ts::DATE AS day, event_id, value FROM events)", "value", "event_id", 1000, 5, ("day",)),
+    lambda s, d: _grouped(load(s, d, "events").withColumn("day", F.date_format("ts", "yyyy-MM-dd")), "value", "event_id", 1000, 5, ("day",)),
+    _grouped_sql("(SELECT strftime(ts, '%Y-%m-%d') AS day, event_id, value FROM events)", "value", "event_id", 1000, 5, ("day",)),
 )
 
 
 def events_sliding_fences(spark: SparkSession, d: str) -> DataFrame:
     """Windows of two days that start every day; each event is in two."""
     day = F.date_trunc("day", "ts").cast("date")
-    rows = load(spark, d, "events").select("event_id", "value", F.explode(F.array(day, F.date_sub(day, 1))).alias("first_day"))
+    rows = load(spark, d, "events").select("event_id", "value", F.explode(F.array(day.cast("string"), F.date_sub(day, 1).cast("string"))).alias("first_day"))
     return _grouped(rows, "value", "event_id", 1000, 5, ("first_day",))
 
 
-register("events_sliding_fences", events_sliding_fences, _grouped_sql("(SELECT unnest([ts::DATE, (ts::DATE - 1)::DATE]) AS first_day, event_id, value FROM events)", "value", "event_id", 1000, 5, ("first_day",)))
+register("events_sliding_fences", events_sliding_fences, _grouped_sql("(SELECT unnest([ts::DATE::VARCHAR, (ts::DATE - 1)::DATE::VARCHAR]) AS first_day, event_id, value FROM events)", "value", "event_id", 1000, 5, ("first_day",)))
 register(
     "events_session_counts",
     lambda s, d: load(s, d, "events").groupBy("user_id", F.session_window("ts", "6 hours").alias("w")).agg(F.count(F.lit(1)).alias("events")).groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.max("events").alias("longest")),
