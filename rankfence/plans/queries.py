@@ -647,7 +647,7 @@ FROM (VALUES {', '.join(f'({p}.0::DOUBLE, {r}.0::DOUBLE)' for p, r in _GRID)}) t
 
 def isoefficiency_table(spark: SparkSession, d: str) -> DataFrame:
     """Rows needed to keep an efficiency of 0.8 with either merge, as log2, rounded."""
-    rows = [(kind, p, round(log2(n), 4) if n != float("inf") else None) for kind in ("bitonic", "splitters") for p, n in costmodel.isoefficiency(_MACHINE, 0.8, [2, 4, 8, 16, 64], kind).items()]
+    rows = [(kind, p, round(log2(n), 4) if n != float("inf") else None) for kind in ("bitonic", "splitters") for p, n in costmodel.isoefficiency(_MACHINE, 0.8, [2, 4, 8, 16, 64, 256], kind).items()]
     return spark.createDataFrame(rows, "merge string, p int, log2_rows double")
 
 
