@@ -130,6 +130,28 @@ def chunks_by_bytes(texts: list[bytes], limit: int = 1 << 20) -> Iterator[tuple[
         yield a, len(texts)
 
 
+def short_pieces(texts: list[bytes], most: int = 4 << 20) -> tuple[list[bytes], np.ndarray]:
+    """Texts in pieces of about `most` bytes at most, cut at white space so that no word is divided, and the text of each piece.
+
+    Memory for a text then depends on the piece; only a word longer than `most` makes a longer piece.
+    """
+    if all(len(t) <= most for t in texts):
+        return texts, np.arange(len(texts))
+    out, owner = [], []
+    for i, text in enumerate(texts):
+        at = 0
+        while len(text) - at > most:
+            blank = min((x for x in (text.find(bytes([b]), at + most) for b in WHITESPACE_BYTES) if x >= 0), default=-1)
+            if blank < 0:
+                break
+            out.append(text[at:blank])
+            owner.append(i)
+            at = blank + 1
+        out.append(text[at:])
+        owner.append(i)
+    return out, np.array(owner)
+
+
 def joined(texts: list[bytes], separator: bytes = b"\n") -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """One byte array with a separator before, between and after the texts, and each text's start and end in it."""
     lengths = np.fromiter(map(len, texts), dtype=np.int64, count=len(texts))

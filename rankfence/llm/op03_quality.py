@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankfence.llm.common import IS_SPACE, chunks_by_bytes, joined, mix64, prefix_hash, span_hash, text_bytes, word_spans
+from rankfence.llm.common import IS_SPACE, chunks_by_bytes, joined, mix64, prefix_hash, short_pieces, span_hash, text_bytes, word_spans
 from rankfence.llm.labelled import Sample, labelled_sample, remainder
 
 #: Bounds of the training sample: texts of either label, and bytes in all.
@@ -82,9 +82,13 @@ class QualityModel:
     bias: float
 
     def score(self, texts: list[bytes]) -> np.ndarray:
-        found = features(texts)
-        total = np.bincount(found.doc, weights=self.weight[found.bucket], minlength=len(texts))
-        count = np.bincount(found.doc, minlength=len(texts))
+        pieces, owner = short_pieces(texts)
+        total, count = np.zeros(len(texts)), np.zeros(len(texts))
+        for a, b in chunks_by_bytes(pieces):
+            found = features(pieces[a:b])
+            doc = owner[a:b][found.doc]
+            total += np.bincount(doc, weights=self.weight[found.bucket], minlength=len(texts))
+            count += np.bincount(doc, minlength=len(texts))
         return 1 / (1 + np.exp(-np.clip(self.bias + total / np.maximum(count, 1), -30, 30)))
 
 

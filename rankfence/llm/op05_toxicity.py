@@ -19,7 +19,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankfence.llm.common import ASCII_LOWER, IS_SPACE, chunks_by_bytes, joined, text_bytes, word_spans
+from rankfence.llm.common import ASCII_LOWER, IS_SPACE, chunks_by_bytes, joined, short_pieces, text_bytes, word_spans
 from rankfence.llm.labelled import Sample, labelled_sample, remainder
 
 #: Bounds of the labelled sample: texts of either label, and bytes in all.
@@ -106,12 +106,15 @@ class Compressors:
 
     def evidence(self, texts: list[bytes]) -> np.ndarray:
         """For each text: bytes saved beyond noise a window, and the logarithm of the most that a window saved."""
-        pieces, doc = windows(texts)
-        over = np.maximum(self.gains(pieces) - NOISE, 0)
-        total = np.bincount(doc, weights=over, minlength=len(texts))
-        count = np.bincount(doc, minlength=len(texts))
-        most = np.zeros(len(texts))
-        np.maximum.at(most, doc, over)
+        parts, owner = short_pieces(texts)
+        total, count, most = np.zeros(len(texts)), np.zeros(len(texts)), np.zeros(len(texts))
+        for a, b in chunks_by_bytes(parts):
+            pieces, part = windows(parts[a:b])
+            doc = owner[a:b][part]
+            over = np.maximum(self.gains(pieces) - NOISE, 0)
+            total += np.bincount(doc, weights=over, minlength=len(texts))
+            count += np.bincount(doc, minlength=len(texts))
+            np.maximum.at(most, doc, over)
         return np.column_stack([total / np.maximum(count, 1), np.log1p(most)])
 
 

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankfence.llm.common import ASCII_LOWER, chunks_by_bytes, joined, materialise, mix64, prefix_hash, span_hash, text_bytes, word_spans
+from rankfence.llm.common import ASCII_LOWER, chunks_by_bytes, joined, materialise, mix64, prefix_hash, short_pieces, span_hash, text_bytes, word_spans
 from rankfence.llm.components import components
 
 WORDS = 5
@@ -54,28 +54,33 @@ def shingle_sets(texts: list[bytes], words: int = WORDS) -> list[np.ndarray]:
 
     A text of fewer words than `words` has one shingle, its whole sequence; a text without words has none.
     """
-    out: list[np.ndarray] = []
     multiplier = mix64(np.arange(1, words + 1, dtype=np.uint64)) | np.uint64(1)
-    for a, b in chunks_by_bytes(texts):
-        data, starts, _ = joined(texts[a:b])
+    pieces, owner = short_pieces(texts)
+    hashes: list[np.ndarray] = []
+    counts = np.zeros(len(texts), dtype=np.int64)
+    for a, b in chunks_by_bytes(pieces):
+        data, starts, _ = joined(pieces[a:b])
         data = ASCII_LOWER[data]
         begin, end = word_spans(data)
-        hashes = span_hash(prefix_hash(data), begin, end)
-        bounds = np.append(np.searchsorted(begin, starts), len(begin))
-        count = max(0, len(hashes) - words + 1)
-        rolled = np.zeros(count, dtype=np.uint64)
-        for k in range(words):
-            rolled += hashes[k : k + count] * multiplier[k]
-        rolled = mix64(rolled)
-        for first, last in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
-            n = last - first
-            if n >= words:
-                out.append(np.unique(rolled[first : last - words + 1]))
-            elif n:
-                whole = (hashes[first:last] * multiplier[:n]).sum(dtype=np.uint64, keepdims=True)
-                out.append(mix64(whole + np.full(1, n, dtype=np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)))
-            else:
-                out.append(np.zeros(0, dtype=np.uint64))
+        hashes.append(span_hash(prefix_hash(data), begin, end))
+        counts += np.bincount(owner[a:b][np.searchsorted(starts, begin, side="right") - 1], minlength=len(texts))
+    flat = np.concatenate(hashes) if hashes else np.zeros(0, dtype=np.uint64)
+    count = max(0, len(flat) - words + 1)
+    rolled = np.zeros(count, dtype=np.uint64)
+    for k in range(words):
+        rolled += flat[k : k + count] * multiplier[k]
+    rolled = mix64(rolled)
+    out: list[np.ndarray] = []
+    bounds = np.r_[0, np.cumsum(counts)].tolist()
+    for first, last in zip(bounds[:-1], bounds[1:], strict=True):
+        n = last - first
+        if n >= words:
+            out.append(np.unique(rolled[first : last - words + 1]))
+        elif n:
+            whole = (flat[first:last] * multiplier[:n]).sum(dtype=np.uint64, keepdims=True)
+            out.append(mix64(whole + np.full(1, n, dtype=np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)))
+        else:
+            out.append(np.zeros(0, dtype=np.uint64))
     return out
 
 

@@ -336,6 +336,18 @@ def test_tokenizer_file_is_what_it_says():
         assert all(len(base64.b64decode(line.split()[0])) for line in itertools.islice(source, 50))
 
 
+def test_long_texts_are_cut_between_words():
+    from rankfence.llm.common import short_pieces
+
+    rng = random.Random(9)
+    rows = [" ".join(rng.choice(["ab", "c\td", "x" * 90]) for _ in range(300)).encode(), b"y" * 500, b"", b"one two"]
+    parts, owner = short_pieces(rows, 100)
+    for i, row in enumerate(rows):
+        own = [p for p, o in zip(parts, owner.tolist(), strict=True) if o == i]
+        assert b" ".join(own).split() == row.split()
+    assert len(parts) > 50 and short_pieces(rows, 10**6)[0] is rows
+
+
 # --- 10 ---------------------------------------------------------------------------------------
 
 
