@@ -15,6 +15,7 @@ from rankfence.operators import apps, baselines, exact, measures, merge
 from rankfence.operators.fences import fences, fences_indexed, merge_global, opening_slack, quantile_fences, rank_bounds
 from rankfence.operators.grouped import compact, grouped_fences
 from rankfence.operators.ir import run_meta, totals
+from rankfence.operators.joins import interval_join
 from rankfence.operators.sampling import runs_by_key, runs_by_layout, sample_runs_arrow, sample_runs_sql
 from rankfence.operators.store import SampleStore
 from rankfence.plans import oracle as o
@@ -593,6 +594,52 @@ register(
 )
 
 
+def interval_join_bands(spark: SparkSession, d: str) -> DataFrame:
+    """Orders' prices in overlapping price bands of 30,000 that start every 20,000: rows and mean of each band."""
+    bands = spark.range(30).select((F.col("id") * 20000.0).alias("low"), (F.col("id") * 20000.0 + 30000.0).alias("high"))
+    found = interval_join(load(spark, d, "orders").select("o_totalprice"), "o_totalprice", bands, "low", "high", 30000.0)
+    return found.groupBy("low").agg(F.count(F.lit(1)).alias("rows"), F.min("o_totalprice").alias("least"))
+
+
+register("interval_join_bands", interval_join_bands, "SELECT b.i * 20000.0::DOUBLE AS low, count(*) AS rows, min(o_totalprice) AS least FROM orders JOIN range(30) b(i) ON o_totalprice >= b.i * 20000.0::DOUBLE AND o_totalprice < b.i * 20000.0::DOUBLE + 30000 GROUP BY b.i")
+
+
+def window_ranks(spark: SparkSession, d: str) -> DataFrame:
+    """Ranks of customers' balances within their nation, by every ranking window."""
+    order = Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")
+    return load(spark, d, "customer").select(
+        "c_custkey",
+        F.row_number().over(order).alias("row_no"),
+        F.rank().over(order).alias("rank_no"),
+        F.dense_rank().over(order).alias("dense_no"),
+        F.ntile(10).over(order).alias("decile"),
+        F.round(F.percent_rank().over(order), 6).alias("percent"),
+        F.round(F.cume_dist().over(order), 6).alias("share"),
+        F.coalesce(F.lag("c_acctbal").over(order), F.lit(0.0)).alias("before"),
+        F.coalesce(F.lead("c_acctbal").over(order), F.lit(0.0)).alias("after"),
+        F.first("c_acctbal").over(order).alias("lowest"),
+    )
+
+
+register(
+    "window_ranks",
+    window_ranks,
+    """SELECT c_custkey, (row_number() OVER o)::INT AS row_no, (rank() OVER o)::INT AS rank_no, (dense_rank() OVER o)::INT AS dense_no, (ntile(10) OVER o)::INT AS decile,
+round(percent_rank() OVER o, 6) AS percent, round(cume_dist() OVER o, 6) AS share, coalesce(lag(c_acctbal) OVER o, 0.0) AS before, coalesce(lead(c_acctbal) OVER o, 0.0) AS after, first_value(c_acctbal) OVER o AS lowest
+FROM customer WINDOW o AS (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey)""",
+)
+
+
+def text_length_fences(spark: SparkSession, d: str) -> DataFrame:
+    """Fences of the lengths of page texts."""
+    rows = load(spark, d, "pages").select("page_id", F.length("html").cast("long").alias("size"))
+    return quantile_fences(sample_runs_sql(runs_by_key(rows, "size", "page_id", 50), stride=2), qtiles(4))
+
+
+_pages = Fixture("pages", "size", "page_id", 50, stride=2)
+register("text_length_fences", text_length_fences, f"WITH {o.base(_pages, source='(SELECT page_id, length(html)::BIGINT AS size FROM pages)')}, {o.samples(_pages)}, {o.merged()}, {o.fences('', _QUARTERS)} SELECT * FROM fences")
+
+
 def json_prop_fences(spark: SparkSession, d: str) -> DataFrame:
     rows = load(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k"))
     return quantile_fences(sample_runs_sql(runs_by_key(rows, "k", "event_id", 1000), stride=10), TENTHS)
