@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+from rankfence.session import materialise
+
+__all__ = ["ASCII_LOWER", "IS_SPACE", "WORD_PATTERN", "chunks_by_bytes", "joined", "materialise", "mix64", "prefix_hash", "read_table", "short_pieces", "span_hash", "text_bytes", "word_spans"]
+
 #: The white space of the contracts, space and U+0009 to U+000D.
 WHITESPACE_BYTES = (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)
 #: Regular expression of a word under that white space.
@@ -26,31 +28,6 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared checkpoint folder; a temporary one is set only where the session has none (tests)."""
-    configured = spark.conf.get("spark.checkpoint.dir", None)
-    if configured:
-        return configured
-    context = spark.sparkContext
-    if context.getCheckpointDir() is None:
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="rankfence-checkpoint-"))
-    return context.getCheckpointDir()
-
-
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write a step as Parquet in the shared folder and read it back.
-
-    This cuts the lineage with files every executor can see, so a lost executor costs a re-read and
-    not a recomputation; columns stay prunable.  The files go when the session ends.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/rankfence/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    target = spark._jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(target)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 # --- byte level -------------------------------------------------------------------------------
 
 U64 = np.uint64
