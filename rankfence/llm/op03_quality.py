@@ -21,8 +21,8 @@ from rankfence.llm.common import IS_SPACE, chunks_by_bytes, joined, mix64, prefi
 from rankfence.llm.labelled import Sample, labelled_sample, remainder
 
 #: Bounds of the training sample: texts of either label, and bytes in all.
-TRAIN_PER_CLASS = 3000
-TRAIN_BYTES = 48 << 20
+TRAIN_PER_CLASS = 1200
+TRAIN_BYTES = 12 << 20
 BUCKET_BITS = 17
 GRAMS = (3, 4, 5)
 DIMENSIONS = 8
@@ -99,7 +99,7 @@ def train(sample: Sample, prior: float | None = None, epochs: int = EPOCHS, rate
         share = float(np.clip(labels.mean(), 0.01, 0.99)) if len(labels) else 0.5
         return QualityModel(np.zeros(_BUCKETS, dtype=np.float32), float(np.log(share / (1 - share))))
     documents = []
-    for a, b in chunks_by_bytes(sample.texts):
+    for a, b in chunks_by_bytes(sample.texts, 1 << 18):  # small chunks: this runs on the driver
         found = features(sample.texts[a:b])
         order = np.argsort(found.doc, kind="stable")
         bounds = np.searchsorted(found.doc[order], np.arange(b - a + 1))
