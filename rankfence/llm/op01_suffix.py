@@ -23,15 +23,15 @@ from pyspark.sql import functions as F
 from rankfence.llm.common import chunks_by_bytes, materialise, prefix_hash, span_hash, text_bytes
 
 MIN_LENGTH = 400
-#: Bytes of the short strings that anchors are chosen from.
-ANCHOR_BYTES = 64
+#: Bytes of the short strings that anchors are chosen from: long enough that a line which many texts share is none.
+ANCHOR_BYTES = 128
 #: Windows handled at a time; positions fit POSITION_BITS.
 PIECE = 1 << 20
 POSITION_BITS = 22
 #: Bytes of regions that one suffix array covers, about.
 BUCKET_BYTES = 1 << 20
-#: An anchor with more distinct regions is split into its single windows.
-HOT_REGIONS = 2048
+#: An anchor with more distinct regions, some 4 MB, is split into its single windows.
+HOT_REGIONS = 8192
 
 
 # --- the transform ----------------------------------------------------------------------------
@@ -174,7 +174,13 @@ def _pieces(texts: list[bytes], min_length: int) -> Iterator[tuple[list[bytes],
                 yield [texts[a][offset : offset + PIECE + min_length - 1]], [a], [offset]
 
 
-_REGION = "id long, row_key long, anchor long, region binary, start int, windows int"
+#: A region is known by its anchor and a digest of its bytes, 64 bits each.
+_REGION = "id long, row_key long, anchor long, region long, start int, windows int"
+
+
+def _digests(strings: Iterator[bytes], size: int = 8) -> np.ndarray:
+    """Digests of byte strings as rows of 64-bit numbers."""
+    return np.frombuffer(b"".join(blake2b(s, digest_size=size).digest() for s in strings), dtype=np.int64).reshape(-1, size // 8)
 
 
 def _cut(min_length: int, anchor_bytes: int):
@@ -184,9 +190,9 @@ def _cut(min_length: int, anchor_bytes: int):
             for pieces, rows, offsets in _pieces(texts, min_length):
                 owner, start, windows, anchor = cut_regions(pieces, min_length, anchor_bytes)
                 row, offset = np.asarray(rows)[owner], np.asarray(offsets)[owner]
-                digests = [blake2b(pieces[o][s : s + w + min_length - 1], digest_size=16).digest() for o, s, w in zip(owner.tolist(), start.tolist(), windows.tolist(), strict=True)]
+                digests = _digests(pieces[o][s : s + w + min_length - 1] for o, s, w in zip(owner.tolist(), start.tolist(), windows.tolist(), strict=True))[:, 0]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(ids[row]), pa.array(keys[row]), pa.array(anchor), pa.array(digests, pa.binary()), pa.array((start + offset).astype(np.int32)), pa.array(windows.astype(np.int32))],
+                    [pa.array(ids[row]), pa.array(keys[row]), pa.array(anchor), pa.array(digests), pa.array((start + offset).astype(np.int32)), pa.array(windows.astype(np.int32))],
                     names=["id", "row_key", "anchor", "region", "start", "windows"],
                 )
 
@@ -201,10 +207,9 @@ def _split(min_length: int):
             ids, keys, texts = batch.column(0).to_numpy(), batch.column(1).to_numpy(), text_bytes(batch.column(2))
             for i, wanted in enumerate(batch.column(3).to_pylist()):
                 at = [p for r in wanted for p in range(r["start"], r["start"] + r["windows"])]
-                digests = [blake2b(texts[i][p : p + min_length], digest_size=16).digest() for p in at]
-                anchors = np.frombuffer(b"".join(digests), dtype=np.int64)[::2]
+                digests = _digests((texts[i][p : p + min_length] for p in at), 16)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.full(len(at), ids[i])), pa.array(np.full(len(at), keys[i])), pa.array(anchors), pa.array(digests, pa.binary()), pa.array(at, pa.int32()), pa.array(np.ones(len(at), dtype=np.int32))],
+                    [pa.array(np.full(len(at), ids[i])), pa.array(np.full(len(at), keys[i])), pa.array(digests[:, 0]), pa.array(digests[:, 1]), pa.array(at, pa.int32()), pa.array(np.ones(len(at), dtype=np.int32))],
                     names=["id", "row_key", "anchor", "region", "start", "windows"],
                 )
 
@@ -221,7 +226,7 @@ def _fetch(min_length: int):
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array([r["anchor"] for r in wanted], pa.int64()),
-                        pa.array([r["region"] for r in wanted], pa.binary()),
+                        pa.array([r["region"] for r in wanted], pa.int64()),
                         pa.array([r["weight"] for r in wanted], pa.int64()),
                         pa.array([texts[i][r["start"] : r["start"] + r["windows"] + min_length - 1] for r in wanted], pa.binary()),
                     ],
@@ -289,9 +294,9 @@ def repeated_spans(docs: DataFrame, min_length: int = MIN_LENGTH, anchor_bytes:
     buckets = max(1, -(-int(volume) // bucket_bytes))
     wanted = folded.select("first.id", "first.row_key", F.struct("anchor", "region", "weight", F.col("first.start").alias("start"), F.col("first.windows").alias("windows")).alias("one"))
     wanted = wanted.groupBy(*_ROW).agg(F.collect_list("one").alias("wanted"))
-    fetched = docs.join(wanted, _ROW).select(*_ROW, "text", "wanted").mapInArrow(_fetch(min_length), "anchor long, region binary, weight long, bytes binary")
+    fetched = docs.join(wanted, _ROW).select(*_ROW, "text", "wanted").mapInArrow(_fetch(min_length), "anchor long, region long, weight long, bytes binary")
     placed = fetched.withColumn("bucket", F.pmod(F.xxhash64("anchor"), F.lit(buckets).cast("long")))
-    found = placed.groupBy("bucket").applyInArrow(_expand(min_length), "anchor long, region binary, begins array<int>, stops array<int>")
+    found = placed.groupBy("bucket").applyInArrow(_expand(min_length), "anchor long, region long, begins array<int>, stops array<int>")
     found = materialise(found, "found-regions")
 
     pairs = F.transform(F.arrays_zip("begins", "stops"), lambda x: F.struct((x["begins"] + F.col("start")).alias("a"), (x["stops"] + F.col("start")).alias("b")))
