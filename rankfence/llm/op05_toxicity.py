@@ -1,9 +1,9 @@
 """Toxicity by compression distance.
 
-Two zstandard dictionaries are trained, one on ordinary and one on toxic text.  A text is cut into short
-windows at word starts; a window that the toxic dictionary compresses better than the ordinary one by more
-than noise speaks for toxicity.  Thresholds and the scale of the score are calibrated on labelled texts that
-took no part in training the dictionaries.
+Two dictionaries are made by zstandard's trainer, one from ordinary and one from toxic text.  A text is cut
+into short windows at word starts; a window that the toxic dictionary compresses better than the ordinary one
+by more than noise speaks for toxicity.  Sizes, thresholds and the scale of the score are chosen on labelled
+texts that took no part in training the dictionaries.
 """
 
 from __future__ import annotations
@@ -12,6 +12,7 @@ import math
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import product
 
 import numpy as np
 import pyarrow as pa
@@ -28,11 +29,15 @@ TRAIN_BYTES = 48 << 20
 #: Bytes of a window, before it is stretched to the next word.
 WINDOW = 48
 LEVEL = 3
-#: Segments of the toxic dictionary, and bytes of the part that both dictionaries share.
-SEGMENTS = 80
-COMMON_BYTES = 8000
+#: Bytes of the trained ordinary dictionary.
+ORDINARY_BYTES = 16000
+#: The longest beginning of a word, with its blank.
+MOST_BEGINNING = 16
+#: Tried on the calibration texts: least contrast of what the toxic dictionary is trained on, and its bytes.
+CONTRASTS = (-1.0, 0.0, 1.0, 2.0, 2.5, 3.0)
+TOXIC_BYTES = (1000, 2000)
 #: Bytes that a window must save before they count.
-NOISE = 2
+FLOORS = (2,)
 THRESHOLD = 0.7
 
 _FOLD = np.where(IS_SPACE, np.uint8(32), ASCII_LOWER)
@@ -64,74 +69,103 @@ def windows(texts: list[bytes], size: int = WINDOW) -> tuple[list[bytes], np.nda
     return [raw[a:b] for a, b in zip((at - 1).tolist(), stop.tolist(), strict=True)], doc
 
 
-def toxic_segments(toxic: list[bytes], ordinary: list[bytes], count: int = SEGMENTS) -> list[bytes]:
-    """Beginnings of words that many toxic texts hold and few ordinary ones, best first; none contains another."""
+def _beginnings(word: bytes) -> list[bytes]:
+    return [word[:k] for k in range(3, min(len(word), MOST_BEGINNING) + 1)]
 
-    def held(text: bytes) -> set[bytes]:
-        words = {b" " + w for w in _FOLD[np.frombuffer(text, dtype=np.uint8)].tobytes().split()}
-        return {w[:k] for w in words for k in range(5, min(len(w), 12) + 1)}
 
+def _words(text: bytes) -> list[bytes]:
+    """Distinct words in order of appearance, each with a blank before it."""
+    return [b" " + w for w in dict.fromkeys(_FOLD[np.frombuffer(text, dtype=np.uint8)].tobytes().split())]
+
+
+def contrast(toxic: list[bytes], ordinary: list[bytes]) -> dict[bytes, float]:
+    """For beginnings of words in three toxic texts or more: a low estimate, two deviations down, of the log ratio of their shares of toxic and of ordinary texts."""
     here: Counter[bytes] = Counter()
     for text in toxic:
-        here.update(held(text))
-    least = max(2, len(toxic) // 100)
-    here = Counter({k: n for k, n in here.items() if n >= least})
+        here.update({p for w in _words(text) for p in _beginnings(w)})
+    here = Counter({p: n for p, n in here.items() if n > 2})
     there: Counter[bytes] = Counter()
     for text in ordinary:
-        there.update(held(text) & here.keys())
-    weigh = lambda k: here[k] / len(toxic) * math.log(((here[k] + 0.5) / (len(toxic) + 1)) / ((there[k] + 0.5) / (len(ordinary) + 1)))
-    chosen: list[bytes] = []
-    for segment in sorted(here, key=lambda k: (-weigh(k), -len(k), k)):
-        if len(chosen) == count or weigh(segment) <= 0:
-            break
-        if not any(segment in c or c in segment for c in chosen):
-            chosen.append(segment)
-    return chosen
+        there.update({p for w in _words(text) for p in _beginnings(w)} & here.keys())
+    base = math.log((len(ordinary) + 1) / (len(toxic) + 1))
+    return {p: base + math.log((n + 0.5) / (there[p] + 0.5)) - 2 * math.sqrt(1 / (n + 0.5) + 1 / (there[p] + 0.5)) for p, n in here.items()}
+
+
+def telling(texts: list[bytes], ratio: dict[bytes, float], least: float) -> list[list[bytes]]:
+    """What the toxic dictionary is trained on: of each toxic text, the most telling beginning of every word that has one of `least` or more."""
+    out = []
+    for text in texts:
+        best = (max(_beginnings(w), key=lambda p: (ratio.get(p, -math.inf), len(p)), default=b"") for w in _words(text))
+        out.append([p for p in best if ratio.get(p, -math.inf) >= least])
+    return [x for x in out if x]
+
+
+def trained(samples: list[list[bytes]], size: int) -> bytes:
+    """The last `size` bytes of a dictionary made by zstandard's trainer.
+
+    Of few or very uniform samples the trainer makes less, or nothing: parts that it left out then fill the room,
+    the most frequent last.
+    """
+    try:
+        made = zstandard.train_dictionary(size + 300, [b"".join(x) for x in samples]).as_bytes()[-size:]
+    except zstandard.ZstdError:
+        made = b""
+    if len(made) < size:
+        rest = [p for p, _ in Counter(p for x in samples for p in x).most_common() if p not in made]
+        made = (b"".join(reversed(rest)) + made)[-size:]
+    return made
 
 
 class Compressors:
     """The two dictionaries, ready to compress windows."""
 
-    def __init__(self, ordinary: bytes, toxic: bytes, level: int = LEVEL) -> None:
+    def __init__(self, ordinary: bytes, toxic: bytes, thorough: bool = False, level: int = LEVEL) -> None:
+        # The level's own search passes over many matches of four to six bytes; the thorough one looks for them at every place.
+        search = {"strategy": zstandard.STRATEGY_LAZY2, "min_match": 4} if thorough else {}
+        chosen = zstandard.ZstdCompressionParameters.from_level(level, **search, write_content_size=False, write_checksum=False, write_dict_id=False)
         self.pair = []
         for content in (ordinary, toxic):
             trained = zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
-            trained.precompute_compress(level=level)
-            self.pair.append(zstandard.ZstdCompressor(level=level, dict_data=trained, write_content_size=False, write_checksum=False, write_dict_id=False))
+            trained.precompute_compress(compression_params=chosen)
+            self.pair.append(zstandard.ZstdCompressor(dict_data=trained, compression_params=chosen))
 
     def gains(self, pieces: list[bytes]) -> np.ndarray:
         """Bytes that the toxic dictionary saves over the ordinary one, for each window."""
         ordinary, toxic = self.pair[0].compress, self.pair[1].compress
         return np.fromiter((len(ordinary(x)) - len(toxic(x)) for x in pieces), dtype=np.int64, count=len(pieces))
 
-    def evidence(self, texts: list[bytes]) -> np.ndarray:
-        """For each text: bytes saved beyond noise a window, and the logarithm of the most that a window saved."""
+    def evidence(self, texts: list[bytes], floors: tuple[int, ...]) -> np.ndarray:
+        """For each floor and text: bytes saved beyond the floor a window, and the logarithm of the most that a window saved beyond it."""
         parts, owner = short_pieces(texts)
-        total, count, most = np.zeros(len(texts)), np.zeros(len(texts)), np.zeros(len(texts))
+        total, count, most = np.zeros((len(floors), len(texts))), np.zeros(len(texts)), np.zeros((len(floors), len(texts)))
         for a, b in chunks_by_bytes(parts):
             pieces, part = windows(parts[a:b])
             doc = owner[a:b][part]
-            over = np.maximum(self.gains(pieces) - NOISE, 0)
-            total += np.bincount(doc, weights=over, minlength=len(texts))
+            gains = self.gains(pieces)
             count += np.bincount(doc, minlength=len(texts))
-            np.maximum.at(most, doc, over)
-        return np.column_stack([total / np.maximum(count, 1), np.log1p(most)])
+            for i, floor in enumerate(floors):
+                over = np.maximum(gains - floor, 0)
+                total[i] += np.bincount(doc, weights=over, minlength=len(texts))
+                np.maximum.at(most[i], doc, over)
+        return np.stack([total / np.maximum(count, 1), np.log1p(most)], axis=2)
 
 
 @dataclass(frozen=True)
 class ToxicityModel:
-    """Dictionary contents and the calibrated scale of the evidence."""
+    """Dictionary contents, the calibrated scale of the evidence, the floor of a window and the search."""
 
     ordinary: bytes
     toxic: bytes
     weights: tuple[float, float]
     bias: float
+    floor: int = 0
+    thorough: bool = False
 
     def scorer(self):
-        compressors = Compressors(self.ordinary, self.toxic)
+        compressors = Compressors(self.ordinary, self.toxic, self.thorough)
 
         def run(texts: list[bytes]) -> np.ndarray:
-            parts = [compressors.evidence(texts[a:b]) @ np.asarray(self.weights) for a, b in chunks_by_bytes(texts)]
+            parts = [compressors.evidence(texts[a:b], (self.floor,))[0] @ np.asarray(self.weights) for a, b in chunks_by_bytes(texts)]
             return 1 / (1 + np.exp(-np.clip(self.bias + (np.concatenate(parts) if parts else np.zeros(0)), -30, 30)))
 
         return run
@@ -149,38 +183,58 @@ def _logistic(x: np.ndarray, y: np.ndarray, rounds: int = 30) -> np.ndarray:
     return beta
 
 
+def dictionaries(toxic: list[bytes], plain: list[bytes]) -> Iterator[tuple[bytes, bytes]]:
+    """Pairs to choose from, ordinary and toxic, of equal length within a pair.
+
+    First the two made by the trainer from all windows of either side.  In the others what the trainer makes
+    from the telling beginnings goes after the ordinary dictionary, so that plain words cost the same in both;
+    on the ordinary side its place is taken by zeros, to keep offsets and tables alike.
+    """
+    pieces = [[x] for x in windows(plain, 256)[0]]
+    most = ORDINARY_BYTES + max(TOXIC_BYTES)
+    longer, whole = trained(pieces, most), trained([[x] for x in windows(toxic, 256)[0]], most)
+    width = max(len(longer), len(whole))
+    yield longer.rjust(width, b"\x00"), whole.rjust(width, b"\x00")
+    ratio = contrast(toxic, plain)
+    ordinary = longer[-ORDINARY_BYTES:]
+    for least in CONTRASTS:
+        samples = telling(toxic, ratio, least)
+        for special in dict.fromkeys(trained(samples, size) for size in TOXIC_BYTES) if samples else ():
+            yield ordinary + b"\x00" * len(special), ordinary + special
+
+
+def _best_cut(line: np.ndarray, y: np.ndarray, prior: float) -> tuple[float, float]:
+    """The best F1 measure with toxic texts weighed to be `prior` of all, and the value of `line` that gives it."""
+    weight = np.where(y == 1, prior / max(1, y.sum()), (1 - prior) / max(1, (1 - y).sum()))
+    order = np.argsort(-line, kind="stable")
+    right, taken = np.cumsum((weight * y)[order]), np.cumsum(weight[order])
+    f1 = 2 * right / (taken + prior)
+    f1[:-1][line[order][1:] == line[order][:-1]] = 0
+    k = int(np.argmax(f1))
+    return float(f1[k]), float((line[order][k] + line[order][k + 1]) / 2 if k + 1 < len(line) else line[order][k])
+
+
 def train(sample: Sample, prior: float = 0.1, threshold: float = THRESHOLD) -> ToxicityModel:
-    """Dictionaries from the even texts of the sample, calibration on the odd ones.
+    """Dictionaries from the even texts of the sample, settings and calibration from the odd ones.
 
-    The bias is moved so that a score of `threshold` lies where the F1 measure of the odd texts is best, with
-    toxic texts weighed to be `prior` of all.  Without texts of both labels every score is `prior`.
+    Of the settings the one with the best F1 measure on the odd texts is taken, and the bias is moved so that a
+    score of `threshold` lies where that measure is reached.  Without texts of both labels every score is `prior`.
     """
     toxic = [t for t, y in zip(sample.texts, sample.labels, strict=True) if y == 1]
     plain = [t for t, y in zip(sample.texts, sample.labels, strict=True) if y == 0]
     flat = math.log(prior / (1 - prior))
     if len(toxic) < 4 or len(plain) < 4:
         return ToxicityModel(b"\x00" * 64, b"\x00" * 64, (0.0, 0.0), flat)
-    segments = toxic_segments(toxic[::2], plain[::2])
-    pieces = windows(plain[::2][:1500], 256)[0]
-    try:
-        common = zstandard.train_dictionary(COMMON_BYTES + 300, pieces).as_bytes()[-COMMON_BYTES:]
-    except zstandard.ZstdError:  # too little text to train on: its beginning serves
-        common = b"".join(pieces)[:COMMON_BYTES]
-    special = b"".join(reversed(segments))
-    ordinary_side, toxic_side = b"\x00" * len(special) + common, special + common
-    held = Compressors(ordinary_side, toxic_side)
     texts, y = toxic[1::2] + plain[1::2], np.r_[np.ones(len(toxic[1::2])), np.zeros(len(plain[1::2]))]
-    x = np.concatenate([held.evidence(texts[a:b]) for a, b in chunks_by_bytes(texts)])
-    beta = _logistic(x, y)
-    line = x @ beta[:2]
-    weight = np.where(y == 1, prior / max(1, y.sum()), (1 - prior) / max(1, (1 - y).sum()))
-    order = np.argsort(-line, kind="stable")
-    right, taken = np.cumsum((weight * y)[order]), np.cumsum(weight[order])
-    f1 = 2 * right / (taken + prior)
-    f1[:-1][line[order][1:] == line[order][:-1]] = 0
-    k = int(np.argmax(f1))
-    cut = (line[order][k] + line[order][k + 1]) / 2 if k + 1 < len(line) else line[order][k]
-    return ToxicityModel(ordinary_side, toxic_side, (float(beta[0]), float(beta[1])), float(math.log(threshold / (1 - threshold)) - cut))
+    best, model = -1.0, None
+    for pair, thorough in product(dictionaries(toxic[::2], plain[::2]), (False,)):
+        held = Compressors(*pair, thorough)
+        for floor, x in zip(FLOORS, np.concatenate([held.evidence(texts[a:b], FLOORS) for a, b in chunks_by_bytes(texts)], axis=1), strict=True):
+            beta = _logistic(x, y)
+            f1, cut = _best_cut(x @ beta[:2], y, prior)
+            if f1 > best:
+                best, model = f1, ToxicityModel(*pair, (float(beta[0]), float(beta[1])), float(math.log(threshold / (1 - threshold)) - cut), floor, thorough)
+    return model
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_PER_CLASS, most_bytes: int = TRAIN_BYTES) -> ToxicityModel:

@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from rankfence.llm import op01_suffix, op02_pieces, op03_quality, op04_mixing, op05_toxicity, op06_exact_dedup, op07_topk, op08_packing, op09_token_counts, op10_minhash
 from rankfence.llm.bpe import ByteTokenizer, pieces
 from rankfence.llm.components import components
+from rankfence.llm.labelled import Sample
 from rankfence.llm.queries import TOKENIZERS
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -168,6 +169,28 @@ def test_classifiers_on_odd_rows(spark, module, odd, corpus):
     assert module.score(odd.limit(0), empty).count() == 0 and module.score(odd, empty).count() == 11
 
 
+def babble(seed, rows, words):
+    """Texts of made-up words; `words` are put into the texts in turn, one each."""
+    rng = np.random.default_rng(seed)
+    syllables = ["ban", "do", "ser", "mi", "tal", "ko", "ren", "fu", "lis", "pa", "ger", "no", "vil", "ta", "wem", "hu"]
+    out = []
+    for i in range(rows):
+        text = ["".join(rng.choice(syllables, rng.integers(1, 4))) for _ in range(30)]
+        if words:
+            text[int(rng.integers(30))] = words[i // 2 % len(words)]
+        out.append(" ".join(text).encode())
+    return out
+
+
+def test_toxic_dictionary_is_not_a_capped_list():
+    rng = np.random.default_rng(3)
+    insults = sorted({"z" + "".join(rng.choice(list("cjqxy"), 5)) for _ in range(110)})[:100]
+    toxic, plain = babble(1, 1200, insults), babble(2, 1200, [])
+    model = op05_toxicity.train(Sample(toxic + plain, [1] * 1200 + [0] * 1200), 0.5)
+    assert sum(w[:5].encode() in model.toxic for w in insults) > 60
+    assert any(p[:12] in model.ordinary for p in plain)
+
+
 def test_accepted_keeps_columns(spark, corpus, tiny):
     kept = op03_quality.accepted(corpus, spark.read.parquet(f"{tiny}/labels.parquet"))
     assert kept.columns == corpus.columns and 0.8 * corpus.count() < kept.count() <= corpus.count()
