@@ -36,8 +36,11 @@ MOST_BEGINNING = 16
 #: Tried on the calibration texts: least contrast of what the toxic dictionary is trained on, and its bytes.
 CONTRASTS = (-1.0, 0.0, 1.0, 2.0, 2.5, 3.0)
 TOXIC_BYTES = (1000, 2000)
-#: Bytes that a window must save before they count.
-FLOORS = (2,)
+#: Tried on the calibration texts: bytes that a window must save before they count.
+FLOORS = (0, 1, 2)
+#: End of both dictionaries, put before every window: a window alone is left raw where little is saved, with this
+#: the compressor always goes on and a match of few bytes shows.
+CARRIER = b"\x01qzxjwkvy\x02QZXJWKVY\x03zqjxkwyv\x04ZQJXKWYV"
 THRESHOLD = 0.7
 
 _FOLD = np.where(IS_SPACE, np.uint8(32), ASCII_LOWER)
@@ -125,14 +128,14 @@ class Compressors:
         chosen = zstandard.ZstdCompressionParameters.from_level(level, **search, write_content_size=False, write_checksum=False, write_dict_id=False)
         self.pair = []
         for content in (ordinary, toxic):
-            trained = zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+            trained = zstandard.ZstdCompressionDict(content + CARRIER, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
             trained.precompute_compress(compression_params=chosen)
             self.pair.append(zstandard.ZstdCompressor(dict_data=trained, compression_params=chosen))
 
     def gains(self, pieces: list[bytes]) -> np.ndarray:
         """Bytes that the toxic dictionary saves over the ordinary one, for each window."""
         ordinary, toxic = self.pair[0].compress, self.pair[1].compress
-        return np.fromiter((len(ordinary(x)) - len(toxic(x)) for x in pieces), dtype=np.int64, count=len(pieces))
+        return np.fromiter((len(ordinary(x)) - len(toxic(x)) for x in (CARRIER + p for p in pieces)), dtype=np.int64, count=len(pieces))
 
     def evidence(self, texts: list[bytes], floors: tuple[int, ...]) -> np.ndarray:
         """For each floor and text: bytes saved beyond the floor a window, and the logarithm of the most that a window saved beyond it."""
@@ -227,7 +230,7 @@ def train(sample: Sample, prior: float = 0.1, threshold: float = THRESHOLD) -> T
         return ToxicityModel(b"\x00" * 64, b"\x00" * 64, (0.0, 0.0), flat)
     texts, y = toxic[1::2] + plain[1::2], np.r_[np.ones(len(toxic[1::2])), np.zeros(len(plain[1::2]))]
     best, model = -1.0, None
-    for pair, thorough in product(dictionaries(toxic[::2], plain[::2]), (False,)):
+    for pair, thorough in product(dictionaries(toxic[::2], plain[::2]), (False, True)):
         held = Compressors(*pair, thorough)
         for floor, x in zip(FLOORS, np.concatenate([held.evidence(texts[a:b], FLOORS) for a, b in chunks_by_bytes(texts)], axis=1), strict=True):
             beta = _logistic(x, y)

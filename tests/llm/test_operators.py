@@ -191,6 +191,14 @@ def test_toxic_dictionary_is_not_a_capped_list():
     assert any(p[:12] in model.ordinary for p in plain)
 
 
+def test_one_short_insult_counts():
+    insults = ["jerk", "zany", "crud", "quax"]
+    toxic, plain = babble(4, 600, insults), babble(5, 600, [])
+    model = op05_toxicity.train(Sample(toxic + plain, [1] * 600 + [0] * 600), 0.5)
+    found, clean = (model.scorer()(babble(seed, 200, w)) >= op05_toxicity.THRESHOLD for seed, w in ((6, insults), (7, [])))
+    assert found.mean() > 0.6 and clean.mean() < 0.1
+
+
 def test_accepted_keeps_columns(spark, corpus, tiny):
     kept = op03_quality.accepted(corpus, spark.read.parquet(f"{tiny}/labels.parquet"))
     assert kept.columns == corpus.columns and 0.8 * corpus.count() < kept.count() <= corpus.count()
