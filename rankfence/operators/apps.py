@@ -65,9 +65,9 @@ def pair_support(parts: DataFrame, first: str, second: str) -> DataFrame:
     return parts.groupingSets([[F.col(first), F.col(second)], [F.col(first)], [F.col(second)]], F.col(first), F.col(second)).agg(F.count(F.lit(1)).alias("rows"))
 
 
-def vector_cuts(vectors: DataFrame, dimensions: int, fractions: list[Fraction], run: str, stride: int) -> DataFrame:
-    """Fences of each of the first `dimensions` components of `embedding`: cut points of a grid for similarity search."""
-    cells = vectors.select(F.expr(run).cast("long").alias("run"), F.posexplode(F.slice("embedding", 1, dimensions)).alias("dim", "v")).where("v is not null")
+def vector_cuts(vectors: DataFrame, dimensions: int | None, fractions: list[Fraction], run: str, stride: int) -> DataFrame:
+    """Fences of each component of `embedding`, or of the first `dimensions`: cut points of a grid for similarity search."""
+    cells = vectors.select(F.expr(run).cast("long").alias("run"), F.posexplode("embedding" if dimensions is None else F.slice("embedding", 1, dimensions)).alias("dim", "v")).where("v is not null")
     samples = sample_runs_sql(cells.select("dim", "run", (F.col("v") + F.lit(0.0)).cast("double").alias("v")), stride=stride, keys=("dim",))
     return grouped_fences(samples, ("dim",), fractions)
 

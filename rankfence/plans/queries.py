@@ -531,6 +531,11 @@ register(
     lambda s, d: apps.vector_cuts(load(s, d, "embeddings"), 8, qtiles(4), "vec_id div 50", 5),
     _grouped_sql("(SELECT vec_id, unnest(range(8))::INT AS dim, unnest(embedding[1:8])::DOUBLE AS v FROM embeddings)", "v", "vec_id", 50, 5, ("dim",)),
 )
+register(
+    "embedding_every_dim_fences",
+    lambda s, d: apps.vector_cuts(load(s, d, "embeddings"), None, qtiles(4), "vec_id div 50", 5),
+    _grouped_sql("(SELECT vec_id, unnest(range(len(embedding)))::INT AS dim, unnest(embedding)::DOUBLE AS v FROM embeddings)", "v", "vec_id", 50, 5, ("dim",)),
+)
 
 # --- surrounding operators ---------------------------------------------------------------------
 

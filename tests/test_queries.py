@@ -39,3 +39,8 @@ def test_query_equals_sql(spark, duck, tiny, name):
 
 def test_every_oracle_has_a_query():
     assert set(ORACLE) <= set(QUERIES)
+
+
+def test_fences_of_every_component(spark, tiny):
+    size = spark.read.parquet(f"{tiny}/embeddings.parquet").selectExpr("max(size(embedding))").first()[0]
+    assert {r["dim"] for r in QUERIES["embedding_every_dim_fences"](spark, tiny).select("dim").distinct().collect()} == set(range(size))
