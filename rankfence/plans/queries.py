@@ -14,7 +14,7 @@ from rankfence.functions.traits import TRAITS, method_traits
 from rankfence.operators import apps, baselines, exact, measures, merge
 from rankfence.operators.fences import fences, fences_indexed, merge_global, opening_slack, quantile_fences, rank_bounds
 from rankfence.operators.grouped import compact, grouped_fences
-from rankfence.operators.ir import run_meta, totals
+from rankfence.operators.ir import prefix_weights, run_meta, totals
 from rankfence.operators.joins import interval_join
 from rankfence.operators.sampling import runs_by_key, runs_by_layout, sample_runs_arrow, sample_runs_sql
 from rankfence.operators.store import SampleStore
@@ -358,6 +358,37 @@ register(
 )
 
 
+def rank_bounds_every_value(spark: SparkSession, d: str) -> DataFrame:
+    kept = materialise(UNIFORM.samples(spark, d), "samples")
+    probes = load(spark, d, "orders").select(F.col("o_totalprice").alias("x"), F.col("o_orderkey").alias("id"))
+    return rank_bounds(probes, merge_global(kept), totals(kept)).select("id", "x", "le_low", "le_high", "lt_low", "lt_high")
+
+
+register(
+    "rank_bounds_every_value",
+    rank_bounds_every_value,
+    f"""WITH {o.base(UNIFORM)}, {o.samples(UNIFORM)}, {o.merged()},
+u AS (SELECT v AS x, w, NULL::BIGINT AS id FROM merged UNION ALL SELECT o_totalprice, 0, o_orderkey FROM orders),
+c AS (SELECT id, x, sum(w) OVER (ORDER BY x RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS le, sum(w) OVER (PARTITION BY x) AS here FROM u)
+SELECT id, x, le::BIGINT AS le_low, least(le + slack, n)::BIGINT AS le_high, (le - here)::BIGINT AS lt_low, least(le - here + slack, n)::BIGINT AS lt_high FROM c CROSS JOIN tot WHERE id IS NOT NULL""",
+)
+
+
+def rank_bounds_every_hold(spark: SparkSession, d: str) -> DataFrame:
+    """True rank of every order, by running sums over the counts of the values, and whether the bounds hold."""
+    counts = load(spark, d, "orders").where("o_totalprice is not null").groupBy(F.col("o_totalprice").alias("x")).agg(F.count(F.lit(1)).alias("w"))
+    true = prefix_weights(counts, ["x"], {"w": "x_le"}).select("x", "x_le", (F.col("x_le") - F.col("w")).alias("x_lt"))
+    holds = (F.col("le_low") <= F.col("x_le")) & (F.col("x_le") <= F.col("le_high")) & (F.col("lt_low") <= F.col("x_lt")) & (F.col("x_lt") <= F.col("lt_high"))
+    return rank_bounds_every_value(spark, d).join(true, "x").select("id", "x_le", "x_lt", holds.alias("holds"))
+
+
+register(
+    "rank_bounds_every_hold",
+    rank_bounds_every_hold,
+    "SELECT o_orderkey AS id, count(*) OVER (ORDER BY o_totalprice RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS x_le, count(*) OVER (ORDER BY o_totalprice RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - count(*) OVER (PARTITION BY o_totalprice) AS x_lt, TRUE AS holds FROM orders",
+)
+
+
 def incremental_two_batches(spark: SparkSession, d: str) -> DataFrame:
     """Two batches sampled apart and stored; the fences are those of all data at once."""
     from uuid import uuid4

@@ -44,3 +44,8 @@ def test_every_oracle_has_a_query():
 def test_fences_of_every_component(spark, tiny):
     size = spark.read.parquet(f"{tiny}/embeddings.parquet").selectExpr("max(size(embedding))").first()[0]
     assert {r["dim"] for r in QUERIES["embedding_every_dim_fences"](spark, tiny).select("dim").distinct().collect()} == set(range(size))
+
+
+@pytest.mark.parametrize("name", ["rank_bounds_every_value", "rank_bounds_every_hold"])
+def test_ranks_of_every_order(spark, tiny, name):
+    assert QUERIES[name](spark, tiny).count() == spark.read.parquet(f"{tiny}/orders.parquet").count()
