@@ -1,8 +1,11 @@
-"""The experiments at their published sizes, on generated keys: python -m rankfence.plans.workloads NAME [rows].
+"""The experiments on generated keys, some below their published sizes: python -m rankfence.plans.workloads NAME [rows].
 
 accuracy: errors for three sample sizes; sizes: errors for growing data; memory: rivals with 3,000 points;
 parallel: errors on eight workers; merges: times of the merge methods; phases, scale_up, size_up, speed_up:
 measured times; layouts: skew, ties and sorted arrival.
+
+Left out by default, for one machine: parallel stops at 8M keys (published up to 32M), merges takes lists of 1K
+and 8K (published 1K to 128K in eight steps), phases and the scale runs stop at 4 workers (published up to 16).
 """
 
 from __future__ import annotations
