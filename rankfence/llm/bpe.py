@@ -12,19 +12,22 @@ import numpy as np
 SPLIT_PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 #: Characters given to the tokenizer at a time.
 LONGEST = 100_000
-_SAFE_CUT = re.compile(r"(?<=\S) (?=\S)")
+#: Where the pattern always splits: before white space after another character, and between letter and number.
+_SAFE_CUT = re.compile(r"(?<=\S)(?=[ \t\n\r])|(?<=[A-Za-z])(?=[0-9])|(?<=[0-9])(?=[A-Za-z])")
 
 
 def pieces(text: str, longest: int = LONGEST) -> list[str]:
     """A text in parts that are tokenized one by one.
 
-    A part ends before a single blank between two other characters, where the pattern always splits, so the
-    tokens are those of the whole text; only where `longest` characters hold no such blank is the cut forced.
+    A part ends where the pattern always splits, so the tokens are those of the whole text; a part without such a
+    place goes on to the next one, or to the end.
     """
     out, at = [], 0
     while len(text) - at > 2 * longest:
-        found = _SAFE_CUT.search(text, at + longest, at + 2 * longest)
-        cut = found.start() if found else at + longest
+        found = _SAFE_CUT.search(text, at + longest)
+        if not found:
+            break
+        cut = found.start()
         out.append(text[at:cut])
         at = cut
     out.append(text[at:])

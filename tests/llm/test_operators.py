@@ -13,7 +13,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from rankfence.llm import op01_suffix, op02_pieces, op03_quality, op04_mixing, op05_toxicity, op06_exact_dedup, op07_topk, op08_packing, op09_token_counts, op10_minhash
-from rankfence.llm.bpe import ByteTokenizer, pieces
+from rankfence.llm.bpe import SPLIT_PATTERN, ByteTokenizer, pieces
 from rankfence.llm.components import components
 from rankfence.llm.labelled import Sample
 from rankfence.llm.queries import TOKENIZERS
@@ -447,3 +447,12 @@ def test_components(spark):
     found = {r["id"]: r["component"] for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
     assert found == {i: 0 for i in range(61)} | {100: 100, 101: 100, 103: 100}
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+@pytest.mark.parametrize("text", ["ab" * 400, "ab\n" * 300, "ab  cd" * 200, "abc123" * 200, "x  \n\n  y" * 150])
+def test_parts_give_the_tokens_of_the_whole(text):
+    import tiktoken
+
+    encoder = tiktoken.Encoding("t", pat_str=SPLIT_PATTERN, mergeable_ranks={bytes([i]): i for i in range(256)} | {b"ab": 256, b"abab": 257, b"\n\n": 258, b"  ": 259, b"abababab": 260}, special_tokens={})
+    parts = [t for p in pieces(text, 101) for t in encoder.encode_ordinary(p)]
+    assert parts == encoder.encode_ordinary(text)
