@@ -1,5 +1,31 @@
 """DuckDB twins of the text queries that SQL can express."""
 
+OP1 = r"""
+WITH rows AS (
+  SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, '')))::BIGINT AS n FROM documents
+), lengths AS (SELECT unnest([300, 400]) AS size
+), windows AS (
+  SELECT r, size, p, md5_number(substr(h, 2 * p + 1, 2 * size)) AS w FROM (SELECT r, h, size, unnest(range(n - size + 1)) AS p FROM rows CROSS JOIN lengths WHERE n >= size)
+), repeated AS (
+  SELECT r, size, p FROM (SELECT r, size, p, count(*) OVER (PARTITION BY size, w) AS seen FROM windows) WHERE seen > 1
+), spans AS (
+  SELECT r, size, min(p) AS a, max(p) + size AS b
+  FROM (SELECT *, sum(fresh) OVER (PARTITION BY r, size ORDER BY p) AS span
+        FROM (SELECT r, size, p, CASE WHEN p - lag(p) OVER (PARTITION BY r, size ORDER BY p) <= size THEN 0 ELSE 1 END AS fresh FROM repeated))
+  GROUP BY r, size, span
+), gaps AS (
+  SELECT r, coalesce(lag(b) OVER (PARTITION BY r ORDER BY a), 0) AS x, a AS y FROM spans WHERE size = 400
+  UNION ALL SELECT r, max(b), NULL FROM spans WHERE size = 400 GROUP BY r
+), kept AS (
+  SELECT rows.r, string_agg(CASE WHEN y IS NULL THEN substr(h, 2 * x + 1) ELSE substr(h, 2 * x + 1, 2 * (y - x)) END, '' ORDER BY x) AS h FROM gaps JOIN rows USING (r) GROUP BY rows.r
+), sums AS (
+  SELECT r, sum(b - a) FILTER (WHERE size = 400) AS n_removed, count(*) FILTER (WHERE size = 400) AS n_spans, sum(b - a) FILTER (WHERE size = 300) AS n_passage FROM spans GROUP BY r
+)
+SELECT doc_id, n AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans, coalesce(n_passage, 0)::BIGINT AS n_passage,
+       sha256(unhex(coalesce(kept.h, rows.h))) AS kept_sha256
+FROM rows LEFT JOIN sums USING (r) LEFT JOIN kept USING (r)
+"""
+
 OP4 = r"""
 WITH sized AS (
   SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size FROM documents
@@ -64,4 +90,4 @@ WITH doubled AS (
 SELECT query_id, rank::INT AS rank, vec_id, score FROM ranked WHERE rank <= 5
 """
 
-ORACLE = {"op4_source_mixing": OP4, "op6_exact_dedup": OP6, "op7_exact_topk": OP7}
+ORACLE = {"op1_suffix_array_dedup": OP1, "op4_source_mixing": OP4, "op6_exact_dedup": OP6, "op7_exact_topk": OP7}
