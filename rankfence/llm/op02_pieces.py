@@ -146,7 +146,7 @@ def edges(units: list[bytes], vocabulary: Vocabulary) -> tuple[np.ndarray, np.nd
     data = np.frombuffer(b"\x00".join(units) + b"\x00", dtype=np.uint8)
     symbols = data.astype(np.int64) + len(units)
     symbols[starts + sizes] = np.arange(len(units))
-    order, _ = suffix_array(symbols)
+    order = suffix_array(symbols)[0].astype(np.int64)
     low, high = occurrences(data, order, len(ready["names"]), ready["levels"])
     count = high - low
     place = np.repeat(low - np.cumsum(count) + count, count) + np.arange(count.sum())

@@ -16,7 +16,7 @@ TOKENIZERS = "/opt/tokenizers"
 
 
 def op1_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return op01_suffix.remove_repeats(read_table(spark, sf_dir, "documents")).drop("span_begins", "span_stops")
+    return op01_suffix.remove_repeats(read_table(spark, sf_dir, "documents")).drop("span_begins", "span_stops", "passage_begins", "passage_stops")
 
 
 def op2_sentencepiece(spark: SparkSession, sf_dir: str, tokenizers: str = TOKENIZERS) -> DataFrame:

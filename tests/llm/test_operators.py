@@ -49,49 +49,93 @@ def odd(spark):
 # --- 1 ----------------------------------------------------------------------------------------
 
 
-def windows_removed(rows, length):
-    data = [(i, (t or "").encode()) for i, t in rows]
-    seen = collections.Counter(t[p : p + length] for _, t in data for p in range(len(t) - length + 1))
+def windows_covered(data, length):
+    seen = collections.Counter(t[p : p + length] for t in data for p in range(len(t) - length + 1))
     out = []
-    for i, t in data:
+    for t in data:
         cover = np.zeros(len(t) + 1, dtype=int)
         for p in range(len(t) - length + 1):
             if seen[t[p : p + length]] > 1:
                 cover[p] += 1
                 cover[p + length] -= 1
-        gone = np.cumsum(cover)[: len(t)] > 0
+        out.append(np.cumsum(cover)[: len(t)] > 0)
+    return out
+
+
+def windows_removed(rows, length, shorter):
+    data = [(t or "").encode() for _, t in rows]
+    out = []
+    for (i, _), t, gone, passage in zip(rows, data, windows_covered(data, length), windows_covered(data, shorter), strict=True):
         spans = int(np.sum(gone & ~np.r_[False, gone[:-1]]))
         kept = bytes(np.frombuffer(t, dtype=np.uint8)[~gone])
-        out.append((i, len(t), int(gone.sum()), spans, hashlib.sha256(kept).hexdigest()))
+        out.append((i, len(t), int(gone.sum()), spans, int(passage.sum()), hashlib.sha256(kept).hexdigest()))
     return sorted(out, key=str)
 
 
-@pytest.mark.parametrize("hot", [2048, 1])
-def test_repeats_match_brute_force(spark, hot):
+@pytest.mark.parametrize(("hot", "shorter"), [(2048, 45), (1, 45), (3, 60), (2, 30)])
+def test_repeats_match_brute_force(spark, hot, shorter):
     rng = random.Random(hot)
     base = "".join(rng.choice("abcdefgh é") for _ in range(900))
     rows = [base[rng.randint(0, 300) : rng.randint(400, 900)] + "".join(rng.choice("xyz") for _ in range(rng.randint(0, 90))) for _ in range(25)]
     rows += [base, base, None, "", "q" * 300, base[:50] * 6]
-    found = op01_suffix.remove_repeats(documents(spark, rows), 60, anchor_bytes=16, bucket_bytes=4096, hot_regions=hot)
-    assert sorted((tuple(r)[:5] for r in found.collect()), key=str) == windows_removed(list(enumerate(rows)), 60)
+    found = op01_suffix.remove_repeats(documents(spark, rows), 60, shorter, anchor_bytes=16, bucket_bytes=4096, hot_regions=hot)
+    assert sorted((tuple(r)[:6] for r in found.collect()), key=str) == windows_removed(list(enumerate(rows)), 60, shorter)
+
+
+@pytest.mark.parametrize("hot", [op01_suffix.HOT_REGIONS, 2])
+def test_repeats_of_the_contract_match_brute_force(spark, hot):
+    """At 400 bytes: copies, passages around 300 and 400 bytes in many texts, one text that repeats itself."""
+    rng = random.Random(11)
+    prose = lambda n: " ".join("".join(rng.choice("abcdeéfg") for _ in range(rng.randint(2, 9))) for _ in range(n))
+    shared = prose(140)
+    rows = [prose(rng.randint(0, 60)) + " " + shared[rng.randint(0, 200) : rng.randint(0, 200) + rng.choice([250, 330, 398, 399, 400, 401, 600])] + " " + prose(rng.randint(0, 60)) for _ in range(40)]
+    rows += [rows[0], rows[0], prose(90) * 3, shared, None, ""]
+    found = op01_suffix.remove_repeats(documents(spark, rows), hot_regions=hot)
+    assert sorted((tuple(r)[:6] for r in found.collect()), key=str) == windows_removed(list(enumerate(rows)), 400, 300)
+
+
+def test_long_texts_are_cut_with_overlap(monkeypatch):
+    monkeypatch.setattr(op01_suffix, "PIECE", 500)
+    rng = random.Random(5)
+    text = bytes(rng.choice(b"abc") for _ in range(2600))
+    whole = [x.tolist() for x in op01_suffix.cut_regions([text], (30, 50), 8)]
+    found = [[] for _ in range(6)]
+    for pieces_, _, offsets, starts in op01_suffix._pieces([text], 50):
+        part = op01_suffix.cut_regions(pieces_, (30, 50), 8, starts)
+        for k, values in enumerate((part[0], part[1] + offsets[0], *part[2:])):
+            found[k] += values.tolist()
+    at = lambda rows: [(s + k, a) for s, w, a in zip(rows[1], rows[2], rows[3], strict=True) for k in range(w)]
+    assert at(found) == at(whole) and len(found[0]) > len(whole[0])
+
+
+def test_repeats_of_odd_rows(spark, odd):
+    found = op01_suffix.remove_repeats(odd)
+    rows = {r["doc_id"]: r for r in found.collect()}
+    assert found.count() == 11 and rows[1]["n_bytes"] == rows[2]["n_bytes"] == 0
+    assert 0 < rows[6]["n_bytes"] == rows[6]["n_removed"] and rows[7]["n_bytes"] - rows[7]["n_removed"] == 2 and rows[8]["n_removed"] == 5000
+    assert rows[None]["n_removed"] == 0 and op01_suffix.remove_repeats(odd.limit(0)).count() == 0
 
 
 @pytest.mark.parametrize("seed", range(30))
 def test_expansion_finds_repeated_windows(seed):
     rng = random.Random(seed)
     length, letters = rng.choice([1, 2, 3, 6]), rng.choice([b"ab", b"abc", bytes(range(256))])
+    lengths = (max(1, length - rng.randint(0, 2)), length)
     base = bytes(rng.choice(letters) for _ in range(40))
     regions = []
     for _ in range(rng.randint(1, 7)):
         a = rng.randint(0, 39)
         regions.append(base[a : a + rng.randint(0, 25)] + bytes(rng.choice(letters) for _ in range(rng.randint(0, 8))))
     weights = np.array([rng.randint(1, 2) for _ in regions])
-    seen = collections.Counter()
-    for r, w in zip(regions, weights, strict=True):
-        for p in range(len(r) - length + 1):
-            seen[r[p : p + length]] += w
-    expected = [[p for p in range(len(r) - length + 1) if seen[r[p : p + length]] > 1] for r in regions]
-    assert [x.tolist() for x in op01_suffix.repeated_windows(regions, weights, length)] == expected
+    starts = np.array([rng.randint(0, len(r)) for r in regions])
+    for k, size in enumerate(lengths):
+        seen = collections.Counter()
+        for r, w, most in zip(regions, weights, starts, strict=True):
+            for p in range(min(most, len(r) - size + 1)):
+                seen[r[p : p + size]] += w
+        expected = [[p for p in range(min(most, len(r) - size + 1)) if seen[r[p : p + size]] > 1] for r, most in zip(regions, starts, strict=True)]
+        owner, start = op01_suffix.repeated_windows(regions, starts, weights, lengths)[k]
+        assert [start[owner == i].tolist() for i in range(len(regions))] == expected
 
 
 # --- 2 ----------------------------------------------------------------------------------------
