@@ -31,6 +31,8 @@ def shared_dir(spark: SparkSession) -> str:
         return configured
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
+        if not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         context.setCheckpointDir(tempfile.mkdtemp(prefix="rankfence-checkpoint-"))
     return context.getCheckpointDir()
 
@@ -39,11 +41,21 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     """Write a step as Parquet in the shared folder and read it back.
 
     The lineage is cut with files that every executor sees, so a lost executor costs a re-read; a Python
-    sampling stage is not run twice.  The files go when the session ends.
+    sampling stage is not run twice.  The files go when the table is released, or when the session ends.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/rankfence/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     target = spark._jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(target)
-    return spark.read.schema(df.schema).parquet(path)
+    table = spark.read.schema(df.schema).parquet(path)
+    table._materialised = path
+    return table
+
+
+def release(*tables: DataFrame) -> None:
+    """Delete the files of materialised tables that nothing will read again: all that was made of them is written."""
+    for path in {t._materialised for t in tables if getattr(t, "_materialised", None)}:
+        spark = tables[0].sparkSession
+        target = spark._jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
