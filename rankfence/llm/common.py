@@ -8,9 +8,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from rankfence.session import materialise
+from rankfence.session import materialise, release
 
-__all__ = ["ASCII_LOWER", "IS_SPACE", "WORD_PATTERN", "chunks_by_bytes", "joined", "materialise", "mix64", "prefix_hash", "read_table", "short_pieces", "span_hash", "text_bytes", "word_spans"]
+__all__ = ["ASCII_LOWER", "IS_SPACE", "WORD_PATTERN", "chunks_by_bytes", "joined", "materialise", "mix64", "prefix_hash", "read_table", "release", "short_pieces", "span_hash", "text_bytes", "word_spans"]
 
 #: The white space of the contracts, space and U+0009 to U+000D.
 WHITESPACE_BYTES = (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)

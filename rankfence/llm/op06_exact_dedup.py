@@ -3,8 +3,9 @@
 The distinct digests of the history form an index without empty slots: a digest picks a bucket, the bucket's
 pilot value turns it into a slot of its shard, and the slot holds the full digest and the locator of the row
 that stays.  The pilots are found shard by shard (a shard is of bounded size, whatever the number of copies);
-a look-up is two equality joins on small keys and a comparison of the full digest, so a member finds its
-winner and a digest that was never seen cannot match.  Non-members are grouped among themselves.
+each distinct digest is looked up once, by two equality joins on small keys and a comparison of the full
+digest, so a member finds its winner and a digest that was never seen cannot match.  Non-members are grouped
+among themselves.
 """
 
 from __future__ import annotations
@@ -14,7 +15,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rankfence.llm.common import materialise, mix64
+from rankfence.llm.common import materialise, mix64, release
 
 #: Digests per shard and per bucket aimed at; a shard is one task's work and some 100 bytes a digest.
 SHARD_DIGESTS = 1 << 15
@@ -29,19 +30,21 @@ def normalised(text: Column) -> Column:
 
 
 def digests(docs: DataFrame) -> DataFrame:
-    """doc_id, n_points (code points of the original text), digest (32 bytes)."""
-    return docs.select("doc_id", F.length(F.coalesce(F.col("text"), F.lit(""))).cast("long").alias("n_points"), F.unhex(F.sha2(normalised(F.col("text")), 256)).alias("digest"))
+    """doc_id, n_points (code points of the original text), digest (32 bytes), text_key, row (a number that is unique once written)."""
+    points = F.length(F.coalesce(F.col("text"), F.lit(""))).cast("long").alias("n_points")
+    return docs.select("doc_id", points, F.unhex(F.sha2(normalised(F.col("text")), 256)).alias("digest"), F.xxhash64("text").alias("text_key"), F.monotonically_increasing_id().alias("row"))
 
 
 def winners(rows: DataFrame) -> DataFrame:
-    """One row per distinct digest: winner (most code points, then smallest doc_id, null last) and group_size.
+    """One row per distinct digest: winner (most code points, then smallest doc_id, null last), its row, and group_size.
 
     Counts and winners are combined before the shuffle, so a digest with any number of copies sends one row
     from each task.
     """
-    # Negated length, then null ids after all others, then the id: the least of these is the row that stays.
-    rank = F.struct((-F.col("n_points")).alias("shorter"), F.col("doc_id").isNull().alias("no_id"), F.col("doc_id").alias("doc_id"))
-    return rows.groupBy("digest").agg(F.min(rank).alias("best"), F.count(F.lit(1)).alias("group_size")).select("digest", F.col("best.doc_id").alias("winner"), "group_size")
+    # Negated length, then null ids after all others, then the id, then any one row: the least of these stays.
+    rank = F.struct((-F.col("n_points")).alias("shorter"), F.col("doc_id").isNull().alias("no_id"), "doc_id", "row")
+    best = rows.groupBy("digest").agg(F.min(rank).alias("best"), F.count(F.lit(1)).alias("group_size"))
+    return best.select("digest", F.col("best.doc_id").cast("long").alias("winner"), F.col("best.row").alias("winner_row"), "group_size")
 
 
 def _words(column: pd.Series) -> np.ndarray:
@@ -87,18 +90,18 @@ def _build_shard(frame: pd.DataFrame) -> pd.DataFrame:
     single = order[starts[(ends - starts) == 1]]
     slot[single] = np.flatnonzero(free)
     pilot[single] = -slot[single] - 1
-    return frame[["shard", "bucket", "digest", "winner", "group_size"]].assign(pilot=pilot, slot=slot, shard_size=n)
+    return frame[["shard", "bucket", "digest", "winner", "winner_row", "group_size"]].assign(pilot=pilot, slot=slot, shard_size=n)
 
 
 def build_index(history: DataFrame, shard_digests: int = SHARD_DIGESTS) -> tuple[DataFrame, int]:
-    """The index of a table (digest, winner, group_size) of distinct digests, and its number of shards.
+    """The index of a table (digest, winner, winner_row, group_size) of distinct digests, and its number of shards.
 
-    Rows: shard, bucket, pilot, slot, shard_size, digest, winner, group_size; within a shard the slots are
-    0 to shard_size - 1, each once.
+    Rows: shard, bucket, pilot, slot, shard_size, digest, winner, winner_row, group_size; within a shard the
+    slots are 0 to shard_size - 1, each once.
     """
     shards = max(1, -(-history.count() // shard_digests))
     placed = _placed(history, shards, shard_digests)
-    schema = "shard long, bucket long, digest binary, winner long, group_size long, pilot long, slot long, shard_size long"
+    schema = "shard long, bucket long, digest binary, winner long, winner_row long, group_size long, pilot long, slot long, shard_size long"
     return materialise(placed.groupBy("shard").applyInPandas(_build_shard, schema), "digest-index"), shards
 
 
@@ -114,23 +117,40 @@ def _with_slot(batches):
         if known.any():
             part = frame[known]
             slot[known] = _slots(_words(part["digest"]), part["pilot"].to_numpy().astype(np.int64), part["shard_size"].to_numpy())
-        yield frame[["doc_id", "n_points", "digest", "shard"]].assign(slot=slot)
+        yield frame[["digest", "shard"]].assign(slot=slot)
 
 
-def look_up(rows: DataFrame, index: DataFrame, shards: int, shard_digests: int = SHARD_DIGESTS) -> DataFrame:
-    """doc_id, n_points, digest -> the same with winner and group_size of the history, null for non-members.
+def look_up(distinct: DataFrame, index: DataFrame, shards: int, shard_digests: int = SHARD_DIGESTS) -> DataFrame:
+    """Distinct digests -> digest, member, and winner, winner_row and group_size of the history, null for non-members."""
+    pilots = index.groupBy("shard", "bucket").agg(F.first("pilot").alias("pilot"), F.first("shard_size").alias("shard_size"))
+    piloted = _placed(distinct.select("digest"), shards, shard_digests).join(pilots, ["shard", "bucket"], "left").select("digest", "shard", "pilot", "shard_size")
+    slotted = piloted.mapInPandas(_with_slot, "digest binary, shard long, slot long")
+    held = index.select("shard", "slot", F.col("digest").alias("held_digest"), "winner", "winner_row", "group_size")
+    member = F.coalesce(F.col("held_digest") == F.col("digest"), F.lit(False))
+    found = slotted.join(held, ["shard", "slot"], "left")
+    return found.select("digest", member.alias("member"), *[F.when(member, F.col(c)).alias(c) for c in ("winner", "winner_row", "group_size")])
+
+
+def _decided(docs: DataFrame, history: DataFrame | None, shard_digests: int) -> DataFrame:
+    """The digest rows of `docs` with winner, winner_row, group_size, known and kept.
 
-    Both joins are on small equal keys; a hot digest makes a skewed partition on the side of the rows, which
-    adaptive execution splits.
+    Distinct digests are looked up, not rows, and the answer is joined to the rows by digest with nothing else
+    in that stage, so adaptive execution can split a hot digest.
     """
-    pilots = index.groupBy("shard", "bucket").agg(F.first("pilot").alias("pilot"), F.first("shard_size").alias("shard_size"))
-    piloted = _placed(rows, shards, shard_digests).join(pilots, ["shard", "bucket"], "left").select("doc_id", "n_points", "digest", "shard", "pilot", "shard_size")
-    slotted = piloted.mapInPandas(_with_slot, "doc_id long, n_points long, digest binary, shard long, slot long")
-    held = index.select("shard", "slot", F.col("digest").alias("held_digest"), "winner", "group_size")
-    member = F.col("held_digest") == F.col("digest")
-    return slotted.join(held, ["shard", "slot"], "left").select(
-        "doc_id", "n_points", "digest", F.coalesce(member, F.lit(False)).alias("member"), F.when(member, F.col("winner")).alias("winner"), F.when(member, F.col("group_size")).alias("group_size")
-    )
+    rows = materialise(digests(docs), "digests")
+    own = materialise(winners(rows), "winners")
+    past = own if history is None else materialise(winners(digests(history)), "history-winners")
+    index, shards = build_index(past, shard_digests)
+    found = look_up(own, index, shards, shard_digests)
+    names = ("winner", "winner_row", "group_size")
+    if history is None:
+        found = found.select("digest", *names, F.lit(False).alias("known"))
+    else:
+        mine = own.select("digest", *[F.col(c).alias(f"own_{c}") for c in names])
+        found = found.join(mine, "digest").select("digest", *[F.when(F.col("member"), F.col(c)).otherwise(F.col(f"own_{c}")).alias(c) for c in names], F.col("member").alias("known"))
+    found = materialise(found, "looked-up")
+    release(index, own, past)
+    return rows.join(found, "digest").withColumn("kept", ~F.col("known") & (F.col("row") == F.col("winner_row")))
 
 
 def exact_dedup(docs: DataFrame, history: DataFrame | None = None, shard_digests: int = SHARD_DIGESTS) -> DataFrame:
@@ -138,34 +158,33 @@ def exact_dedup(docs: DataFrame, history: DataFrame | None = None, shard_digests
 
     Texts are equal when identical without white space (space, U+0009 to U+000D).  Without `history` the
     index is built over the distinct digests of `docs` itself, whose winners are the rows with the most code
-    points, then the smallest doc_id.  With `history` (columns doc_id, text) members of it point to their
-    historical winner and are not kept; the other rows are grouped by digest among themselves.
-    Null and empty texts are one group.  Rows that repeat a doc_id share its fate; a null doc_id loses to any
-    other.  An empty table gives an empty result; other columns are ignored.
+    points, then the smallest doc_id; just one row of a group is kept, also where rows repeat.  With `history`
+    (columns doc_id, text) members of it point to their historical winner and are not kept; the other rows are
+    grouped by digest among themselves.
+    Null and empty texts are one group; a null doc_id loses to any other.  An empty table gives an empty
+    result; other columns are ignored.
     """
-    rows = materialise(digests(docs), "digests")
-    past = winners(rows if history is None else digests(history))
-    index, shards = build_index(materialise(past, "winners"), shard_digests)
-    found = look_up(rows, index, shards, shard_digests)
-    shape = ["doc_id", "digest", "winner", "group_size", "known"]
-    if history is None:
-        out = found.withColumn("known", F.lit(False)).select(*shape)
-    else:
-        found = materialise(found, "looked-up")
-        strangers = found.where("not member").select("doc_id", "n_points", "digest")
-        grouped = strangers.join(winners(strangers), "digest").withColumn("known", F.lit(False))
-        out = found.where("member").withColumn("known", F.lit(True)).select(*shape).unionByName(grouped.select(*shape))
-    return out.select(
-        "doc_id",
-        F.col("winner").alias("keep_id"),
-        F.col("group_size").cast("long").alias("group_size"),
-        (~F.col("known") & F.col("doc_id").eqNullSafe(F.col("winner"))).alias("kept"),
-        F.lower(F.hex("digest")).alias("text_sha256"),
-        "known",
-    )
+    shown = [F.col("winner").alias("keep_id"), F.col("group_size").cast("long").alias("group_size"), "kept", F.lower(F.hex("digest")).alias("text_sha256"), "known"]
+    return _decided(docs, history, shard_digests).select("doc_id", *shown)
 
 
 def without_repeats(docs: DataFrame, shard_digests: int = SHARD_DIGESTS) -> DataFrame:
-    """The rows of `docs` that stay, with all their columns; rows with a null doc_id stay if their group has no other."""
-    stay = exact_dedup(docs, shard_digests=shard_digests).where("kept").select(F.col("doc_id").alias("_stays")).distinct()
-    return docs.join(stay, docs["doc_id"].eqNullSafe(F.col("_stays")), "left_semi")
+    """The rows of `docs` that stay, just one of each group of equal texts, with all their columns.
+
+    A row stays if its doc_id and its text are those of its group's winner.  Where such rows repeat literally
+    (other columns may differ), one of them is taken: those groups alone are gathered, one row from each task.
+    Rows without a doc_id, null texts and an empty table need nothing special.
+    """
+    decided = materialise(_decided(docs, None, shard_digests).where(F.col("doc_id").eqNullSafe(F.col("winner"))).select("doc_id", "text_key", "digest", "kept"), "winning")
+    copies = decided.groupBy("digest", F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.count(F.lit(1)).alias("n"), F.max("kept").alias("kept")).where("kept")
+    stay = materialise(copies.select("_id", "_key", "n"), "staying")
+    alike = materialise(stay.where("n > 1").select("_id", "_key"), "alike")
+    release(decided)
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col("doc_id").alias("_own"), F.xxhash64("text").alias("_text"))
+    same = lambda t: F.col("_own").eqNullSafe(t["_id"]) & (F.col("_text") == t["_key"])
+    winning = packed.join(stay, same(stay), "left_semi")
+    if alike.isEmpty():
+        return winning.select("_row.*")
+    lone = winning.join(alike, same(alike), "left_anti").select("_row")
+    first = winning.join(alike, same(alike), "left_semi").groupBy("_own", "_text").agg(F.first("_row").alias("_row")).select("_row")
+    return lone.unionByName(first).select("_row.*")

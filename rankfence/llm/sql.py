@@ -66,11 +66,10 @@ WITH rows AS (
          sha256(regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]+', '', 'g')) AS text_sha256
   FROM documents
 ), ranked AS (
-  SELECT *, first_value(doc_id) OVER (PARTITION BY text_sha256 ORDER BY n_points DESC, doc_id NULLS LAST) AS keep_id,
-         count(*) OVER (PARTITION BY text_sha256) AS group_size
-  FROM rows
+  SELECT *, first_value(doc_id) OVER best AS keep_id, row_number() OVER best AS place, count(*) OVER (PARTITION BY text_sha256) AS group_size
+  FROM rows WINDOW best AS (PARTITION BY text_sha256 ORDER BY n_points DESC, doc_id NULLS LAST)
 )
-SELECT doc_id, keep_id, group_size::BIGINT AS group_size, doc_id IS NOT DISTINCT FROM keep_id AS kept, text_sha256, FALSE AS known FROM ranked
+SELECT doc_id, keep_id, group_size::BIGINT AS group_size, place = 1 AS kept, text_sha256, FALSE AS known FROM ranked
 """
 
 OP7 = r"""
