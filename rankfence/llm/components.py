@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankfence.llm.common import materialise
+from rankfence.llm.common import materialise, release
 
 MAX_ROUNDS = 60
 
@@ -35,16 +35,19 @@ def components(edges: DataFrame) -> DataFrame:
 
     Each round halves the paths or better; the edges themselves never reach the driver, only their number and
     a checksum, by which the end is seen.  Hot nodes are pre-aggregated by the minimum and joined with their
-    edges under adaptive skew handling.
+    edges under adaptive skew handling.  Rounds without end are an error, not an answer.
     """
     clean = edges.where("a is not null and b is not null and a <> b")
     state = materialise(clean.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
     mark = None
     for _ in range(MAX_ROUNDS):
-        state = materialise(_small_star(_large_star(state)), "edges")
+        before, state = state, materialise(_small_star(_large_star(state)), "edges")
+        release(before)
         found = state.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b"))).first()
         if found == mark:
             break
         mark = found
+    else:
+        raise RuntimeError(f"components have not settled after {MAX_ROUNDS} rounds")
     roots = state.select(F.col("a").alias("id")).distinct().withColumn("component", F.col("id"))
     return state.select(F.col("b").alias("id"), F.col("a").alias("component")).unionByName(roots)

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankfence.llm.common import ASCII_LOWER, chunks_by_bytes, joined, materialise, mix64, prefix_hash, short_pieces, span_hash, text_bytes, word_spans
+from rankfence.llm.common import ASCII_LOWER, chunks_by_bytes, joined, materialise, mix64, prefix_hash, release, short_pieces, span_hash, text_bytes, word_spans
 from rankfence.llm.components import components
 
 WORDS = 5
@@ -104,7 +104,7 @@ def band_keys(signatures: np.ndarray) -> np.ndarray:
 
 def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        texts = text_bytes(batch.column(1))
+        texts = text_bytes(batch.column(2))
         for a, b in chunks_by_bytes(texts, 4 << 20):
             sets = shingle_sets(texts[a:b])
             full = [i for i, s in enumerate(sets) if len(s)]
@@ -114,7 +114,8 @@ def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for row, i in enumerate(full):
                 bands[i], digests[i] = keys[row], blake2b(sets[i].tobytes(), digest_size=16).digest()
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0)[a:b], pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], names=["doc_id", "n_shingles", "digest", "bands"]
+                [batch.column(0)[a:b], batch.column(1)[a:b], pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), pa.array(bands, pa.list_(pa.int64()))],
+                names=["doc_id", "text_key", "n_shingles", "digest", "bands"],
             )
 
 
@@ -198,14 +199,14 @@ def _across(table: pa.Table) -> pa.Table:
 
 
 def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, digest of the set, band keys; the last two are null for an empty set."""
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(_sketch, "doc_id long, n_shingles long, digest binary, bands array<long>")
+    """doc_id, text_key, n_shingles, digest of the set, band keys; the last two are null for an empty set."""
+    return docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_key"), "text").mapInArrow(_sketch, "doc_id long, text_key long, n_shingles long, digest binary, bands array<long>")
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The pairs (a, b) of ids whose full sets are similar enough; pairs whose sizes alone rule them out go first."""
     of = lambda side: sets.select(F.col("id").alias(side), F.size("shingles").alias(f"n_{side}"))
-    possible = pairs.join(of("a"), "a").join(of("b"), "b").where(f"100 * least(n_a, n_b) >= {SIMILARITY} * greatest(n_a, n_b)").select("a", "b")
+    possible = pairs.join(of("a"), "a").join(of("b"), "b").where(f"100 * least(n_a, n_b) >= {SIMILARITY} * greatest(n_a, n_b)").select("a", "b").distinct()
     possible = materialise(possible, "pairs")
     left = sets.join(possible.select(F.col("a").alias("id")).distinct(), "id", "left_semi").select(F.col("id").alias("a"), F.col("shingles").alias("left"))
     right = sets.select(F.col("id").alias("b"), F.col("shingles").alias("right"))
@@ -215,21 +216,29 @@ def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def links_across(members: DataFrame, reached: DataFrame, sets: DataFrame, block_rows: int = BLOCK_ROWS, task_rows: int = TASK_ROWS) -> DataFrame:
     """Links between different components that share a bucket of a band.
 
-    Buckets that hold one component have nothing to tell.  The others are split into blocks of about
-    block_rows documents, and every two blocks of a bucket meet in one task, which compares the full sets and
-    returns as many links as join what is linked, so the output is bounded by the documents and no list of
-    pairs is ever made.
+    Buckets that hold one component have nothing to tell.  In the others the rows of the largest component have
+    nothing to tell each other, so only the rest of a bucket, the strays, are compared, with each other and
+    with all of that component.  Either part is split into blocks of about block_rows documents; every block
+    of strays meets every block in one task, which compares the full sets and returns as many links as join
+    what is linked.  A row is repeated for each block of strays, not for each block, so a hot bucket of one
+    family costs its rows once; the output is bounded by the documents and no list of pairs is ever made.
     """
-    placed = members.join(reached, "id", "left").select("band", "id", F.coalesce("component", "id").alias("component"))
-    open_ = placed.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("rows")).where("low < high")
-    open_ = open_.select("band", F.ceil(F.col("rows") / F.lit(block_rows)).cast("long").alias("blocks"))
-    apart = placed.join(open_, "band").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")))
-    # A document of block k meets the blocks up to k as the second side and those from k on as the first.
-    meets = F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda x: F.struct(F.least(x, F.col("block")).alias("one"), F.greatest(x, F.col("block")).alias("two")))
+    placed = materialise(members.join(reached, "id", "left").select("band", "id", F.coalesce("component", "id").alias("component")), "placed")
+    sizes = placed.groupBy("band", "component").agg(F.count(F.lit(1)).alias("rows"))
+    open_ = sizes.groupBy("band").agg(F.max(F.struct("rows", "component")).alias("main"), F.sum("rows").alias("rows")).where("rows > main.rows")
+    blocks = lambda rows: F.ceil(rows / F.lit(block_rows)).cast("long")
+    open_ = materialise(open_.select("band", F.col("main.component").alias("main"), blocks(F.col("main.rows")).alias("main_blocks"), blocks(F.col("rows") - F.col("main.rows")).alias("strays")), "open-buckets")
+    # Strays are in the blocks below `strays`, the largest component in those from there on.
+    apart = placed.join(open_, "band").withColumn(
+        "block", F.when(F.col("component") == F.col("main"), F.col("strays") + F.pmod(F.xxhash64("id"), F.col("main_blocks"))).otherwise(F.pmod(F.xxhash64("id"), F.col("strays")))
+    )
+    last = F.when(F.col("block") < F.col("strays"), F.col("strays") + F.col("main_blocks")).otherwise(F.col("strays"))
+    meets = F.transform(F.sequence(F.lit(0).cast("long"), last - 1), lambda x: F.struct(F.least(x, F.col("block")).alias("one"), F.greatest(x, F.col("block")).alias("two")))
     dealt = materialise(apart.withColumn("meets", F.explode(meets)).select("band", "id", "component", "block", "meets.one", "meets.two"), "apart")
+    release(placed, open_)
     tasks = max(1, -(-dealt.count() // task_rows))
-    placed = dealt.withColumn("task", F.pmod(F.xxhash64("band", "one", "two"), F.lit(tasks).cast("long")))
-    return placed.join(sets, "id").groupBy("task").applyInArrow(_across, "a long, b long")
+    tasked = dealt.withColumn("task", F.pmod(F.xxhash64("band", "one", "two"), F.lit(tasks).cast("long")))
+    return tasked.join(sets, "id").groupBy("task").applyInArrow(_across, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -242,33 +251,60 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     apart is not given up: in every bucket that holds different components by then, all pairs between them are
     checked, block by block.
 
-    Null and empty texts have an empty set and are linked with nothing.  Rows that repeat a doc_id with the
-    same text get the same answer; a null doc_id is linked with nothing and kept.  An empty table gives an
-    empty result; other columns are ignored.
+    A doc_id names one document: rows that repeat it with the same text get the same answer, and rows that
+    repeat it with other texts are linked through any of them.  Null and empty texts have an empty set and are
+    linked with nothing; a null doc_id is linked with nothing and kept.  An empty table gives an empty result;
+    other columns are ignored.
     """
     sketch = materialise(sketches(docs), "sketches")
-    classes = sketch.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("id"))
-    leaders = sketch.select(F.col("doc_id").alias("id"), "bands", F.col("digest").alias("own")).join(classes, "id").where("own = digest").dropDuplicates(["id"])
-    banded = materialise(leaders.select("id", F.explode("bands").alias("band")), "bands")
-    buckets = banded.groupBy("band").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
+    named = sketch.where("digest is not null and doc_id is not null")
+    # The bands follow from the set, so any row's will do.
+    classes = named.groupBy("digest").agg(F.min(F.struct("doc_id", "text_key")).alias("first"), F.first("bands").alias("bands"))
+    classes = materialise(classes.select("digest", F.col("first.doc_id").alias("id"), F.col("first.text_key").alias("text_key"), "bands"), "classes")
+    banded = materialise(classes.select("id", F.explode("bands").alias("band")).distinct(), "bands")
+    buckets = materialise(banded.groupBy("band").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "full-buckets")
     members = materialise(banded.join(buckets, "band").select("band", "id", "members"), "buckets")
+    release(banded, buckets)
 
-    company = members.groupBy("id").agg(F.sum("members").alias("company"))
+    company = materialise(members.groupBy("id").agg(F.sum("members").alias("company")), "company")
     ranked = members.join(company, "id").select("band", "id", "company")
     heads = ranked.groupBy("band").agg(F.max(F.struct("company", (-F.col("id")).alias("minus"))).alias("head")).select("band", F.col("head.company").alias("weight"), (-F.col("head.minus")).alias("head"))
     stars = members.select("band", "id").join(heads, "band").where("id <> head").groupBy("id", "head", "weight").agg(F.count(F.lit(1)).alias("shared"))
     nearest = stars.groupBy("id").agg(F.max(F.struct("shared", "weight", (-F.col("head")).alias("minus"))).alias("best")).select((-F.col("best.minus")).alias("a"), F.col("id").alias("b"))
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(company.select("id"), "id").dropDuplicates(["id"])
-    sets = materialise(texts.mapInArrow(_sets, "id long, shingles array<long>"), "sets")
+    wanted = classes.join(company, "id", "left_semi").select("id", "text_key")
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.xxhash64("text").alias("text_key"), "text").join(wanted, ["id", "text_key"])
+    repeated = named.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("id"))
+    repeated = materialise(repeated, "repeated-ids")
+    twice = not repeated.isEmpty()
+    texts = texts.dropDuplicates(["id", "text_key"]) if twice else texts
+    sets = materialise(texts.select("id", "text").mapInArrow(_sets, "id long, shingles array<long>"), "sets")
     first = materialise(confirmed(nearest, sets), "links")
     links = first.unionByName(links_across(members.select("band", "id"), components(first), sets))
-    labelled = classes.join(components(links), "id", "left").select(F.col("digest").alias("set"), F.coalesce("component", "id").alias("component"))
+    if twice:  # a document with several sets is in several classes
+        several = named.join(repeated.select(F.col("id").alias("_id")), F.col("doc_id") == F.col("_id"), "left_semi").join(classes.select("digest", "id"), "digest")
+        links = links.unionByName(several.select(F.col("id").alias("a"), F.col("doc_id").alias("b")).where("a <> b").distinct())
+    reached = components(links)
+    release(members, company, sets)
+    labelled = classes.join(reached, "id", "left").select(F.col("digest").alias("set"), F.coalesce("component", "id").alias("component"))
+    labelled = materialise(labelled, "labelled")
+    release(classes)
     component = F.coalesce(F.when(F.col("doc_id").isNotNull(), F.col("component")), F.col("doc_id"))
     return sketch.join(labelled, sketch["digest"] == F.col("set"), "left").select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))
 
 
 def without_near_duplicates(docs: DataFrame) -> DataFrame:
-    """The rows of `docs` that stay, one document of each group, with all their columns."""
-    stay = near_duplicates(docs).where("kept").select(F.col("doc_id").alias("_stays")).distinct()
-    return docs.join(stay, docs["doc_id"].eqNullSafe(F.col("_stays")), "left_semi")
+    """The rows of `docs` that stay, one document of each group, with all their columns.
+
+    Of rows that repeat a kept doc_id one stays; rows without a doc_id are linked with nothing and all stay.
+    Null and empty texts stay; an empty table gives an empty result.
+    """
+    stay = near_duplicates(docs).where("kept and doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
+    stay = materialise(stay.select(F.col("doc_id").alias("_stays"), "n"), "staying")
+    alike = materialise(stay.where("n > 1").select("_stays"), "alike")
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col("doc_id").cast("long").alias("_id"))
+    nameless = packed.where("_id is null").select("_row")
+    winning = packed.join(stay.where("n = 1"), F.col("_id") == F.col("_stays"), "left_semi").select("_row").unionByName(nameless)
+    if not alike.isEmpty():
+        winning = winning.unionByName(packed.join(alike, F.col("_id") == F.col("_stays"), "left_semi").groupBy("_id").agg(F.first("_row").alias("_row")).select("_row"))
+    return winning.select("_row.*")

@@ -296,16 +296,16 @@ def test_mixing_odd_rows(spark, odd):
 
 
 def test_perfect_index_fills_every_slot(spark):
-    rows = spark.range(3000).select(F.unhex(F.sha2(F.col("id").cast("string"), 256)).alias("digest"), F.col("id").alias("winner"), F.lit(1).cast("long").alias("group_size"))
+    rows = spark.range(3000).select(F.unhex(F.sha2(F.col("id").cast("string"), 256)).alias("digest"), F.col("id").alias("winner"), F.col("id").alias("winner_row"), F.lit(1).cast("long").alias("group_size"))
     index, shards = op06_exact_dedup.build_index(rows, 500)
     assert shards == 6
     for shard in range(shards):
         own = index.where(F.col("shard") == shard).collect()
         assert sorted(r["slot"] for r in own) == list(range(len(own))) and {r["shard_size"] for r in own} == {len(own)}
-    strangers = spark.range(5000, 5400).select(F.col("id").alias("doc_id"), F.lit(1).cast("long").alias("n_points"), F.unhex(F.sha2(F.col("id").cast("string"), 256)).alias("digest"))
+    strangers = spark.range(5000, 5400).select(F.unhex(F.sha2(F.col("id").cast("string"), 256)).alias("digest"))
     assert op06_exact_dedup.look_up(strangers, index, shards, 500).where("member").count() == 0
-    members = rows.select(F.col("winner").alias("doc_id"), F.lit(1).cast("long").alias("n_points"), "digest")
-    assert op06_exact_dedup.look_up(members, index, shards, 500).where("member and winner = doc_id").count() == 3000
+    found = op06_exact_dedup.look_up(rows.select("digest"), index, shards, 500)
+    assert found.join(rows.select("digest", F.col("winner").alias("own")), "digest").where("member and winner = own").count() == 3000
 
 
 def test_exact_dedup(spark, odd):
