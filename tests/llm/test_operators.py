@@ -327,23 +327,42 @@ def test_exact_dedup_against_history(spark):
 # --- 7 ----------------------------------------------------------------------------------------
 
 
-def test_top_k_equals_brute_force(spark):
+def test_top_k_equals_brute_force(spark, monkeypatch):
     rng = np.random.default_rng(2)
-    rows = [(i, [float(x) for x in rng.normal(size=8)]) for i in range(300)] + [(300, None), (301, [1.0, None]), (302, [float("nan")] * 8), (303, [1.0, 2.0]), (304, [0.5, 1.0]), (305, []), (306, [1e300] * 8)]
-    rows += [(400 + i, rows[0][1]) for i in range(30)]
-    table = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    rows = [(i, [float(x) for x in rng.normal(size=8)]) for i in range(300)] + [(300, None), (301, [1.0, None]), (302, [float("nan")] * 8), (303, [1.0, 2.0]), (304, [0.5, 1.0]), (305, []), (307, [float("inf")] * 8)]
+    rows += [(400 + i, rows[0][1]) for i in range(30)] + [(450, []), (500, [1e12] * 8), (550, [1e12] * 8)]
+    table = spark.createDataFrame([(*r, 1, 2) for r in rows], "vec_id long, embedding array<double>, query long, row int")
     whole = op07_topk.integer_vectors(table)
     vectors = {r["vec_id"]: np.array(r["vector"], dtype=np.int64) for r in whole.collect()}
-    assert 302 not in vectors and 303 in vectors and 306 in vectors
-    del vectors[306]
-    whole = whole.where("vec_id <> 306")
+    assert not {300, 301, 302, 307} & vectors.keys() and {303, 305, 500} <= vectors.keys()
+    del vectors[500], vectors[550]  # these two fit, their product does not
+    small = whole.where("vec_id < 500")
+    monkeypatch.setattr(op07_topk, "HELD", 50)
     found = collections.defaultdict(list)
-    for r in op07_topk.top_k(whole.where("vec_id % 50 = 0 or vec_id = 303"), whole, 5, candidate_block=64, query_block=4).orderBy("query_id", "rank").collect():
+    for r in op07_topk.top_k(small.where("vec_id % 50 = 0 or vec_id = 303"), small, 5, query_block=4).orderBy("query_id", "rank").collect():
         found[r["query_id"]].append((r["vec_id"], r["score"]))
     for q in [i for i in vectors if i % 50 == 0 or i == 303]:
         scored = sorted(((-int(vectors[q] @ v), i) for i, v in vectors.items() if i != q and len(v) == len(vectors[q])))
         assert found[q] == [(i, -s) for s, i in scored[:5]]
-    assert op07_topk.top_k(whole.limit(0), whole).count() == 0
+    assert op07_topk.top_k(small.limit(0), small).count() == 0 and op07_topk.top_k(small, small.limit(0)).count() == 0
+    with pytest.raises(Exception, match="does not fit 64 bits"):
+        op07_topk.top_k(whole.where("vec_id = 500"), whole).collect()
+    with pytest.raises(Exception, match="does not fit 64 bits"):
+        op07_topk.integer_vectors(spark.createDataFrame([(1, [1e300])], "vec_id long, embedding array<double>")).collect()
+
+
+def test_top_k_counts_repeated_rows(spark):
+    whole = spark.createDataFrame([(1, [3, 1]), (2, [2, 2]), (2, [2, 2]), (3, [1, 0])], "vec_id long, vector array<long>")
+    found = [(r["vec_id"], r["score"]) for r in op07_topk.top_k(whole.where("vec_id = 1"), whole, 2).orderBy("rank").collect()]
+    assert found == [(2, 8), (2, 8)]
+
+
+def test_bounds_hold():
+    rng = np.random.default_rng(12)
+    vectors, queries = rng.integers(-(1 << 40), 1 << 40, (200, 6)), rng.integers(-500, 500, (20, 6))
+    upper, lower = op07_topk.Cells.of(vectors).bounds(queries.astype(np.float64))
+    exact = queries @ vectors.T
+    assert (lower <= exact).all() and (exact <= upper).all() and ((upper - lower) < 0.3 * (np.abs(queries).sum(axis=1) * (1 << 41))[:, None]).all()
 
 
 # --- 8 and 9 ----------------------------------------------------------------------------------
