@@ -89,4 +89,22 @@ WITH doubled AS (
 SELECT query_id, rank::INT AS rank, vec_id, score FROM ranked WHERE rank <= 5
 """
 
-ORACLE = {"op1_suffix_array_dedup": OP1, "op4_source_mixing": OP4, "op6_exact_dedup": OP6, "op7_exact_topk": OP7}
+OP10 = r"""
+WITH RECURSIVE rows AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents
+), sets AS (
+  SELECT doc_id, CASE WHEN len(w) >= 5 THEN list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')))
+                      WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END AS s
+  FROM rows
+), shingles AS (SELECT doc_id, len(s) AS size, unnest(s) AS g FROM sets
+), links AS (
+  SELECT a.doc_id AS x, b.doc_id AS y FROM shingles a JOIN shingles b ON a.g = b.g AND a.doc_id < b.doc_id
+  GROUP BY a.doc_id, b.doc_id, a.size, b.size HAVING 100 * count(*) >= 75 * (a.size + b.size - count(*))
+), arcs AS (SELECT x, y FROM links UNION ALL SELECT y, x FROM links
+), reach AS (
+  SELECT doc_id, doc_id AS root FROM rows UNION SELECT y, root FROM reach JOIN arcs ON x = doc_id
+), components AS (SELECT doc_id, min(root) AS component_id FROM reach GROUP BY doc_id)
+SELECT doc_id, len(s) AS n_shingles, component_id, doc_id = component_id AS kept FROM sets JOIN components USING (doc_id)
+"""
+
+ORACLE = {"op10_minhash_near_dedup": OP10, "op1_suffix_array_dedup": OP1, "op4_source_mixing": OP4, "op6_exact_dedup": OP6, "op7_exact_topk": OP7}
