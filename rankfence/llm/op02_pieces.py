@@ -5,15 +5,18 @@ longer piece holds); units that occur often are indexed once.  A suffix array of
 searched for every piece of the vocabulary, each hit is an edge from its first to its last byte, and the
 edges are sorted by position.  Relaxation then walks each unit down to its pieces: for merge models the
 cheapest edge over two neighbours that are both reached is taken until none is left, which is the order of
-merges of the model; for probability models the best path is kept position by position.
+merges of the model (all short units in step, a long one from a queue of its edges); for probability models
+the best path is kept position by position.
 """
 
 from __future__ import annotations
 
 import heapq
 import re
+import struct
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -26,11 +29,44 @@ from rankfence.llm.op01_suffix import suffix_array
 BLANK = "▁"
 #: Units remembered by a worker before it starts afresh.
 MEMORY_UNITS = 800_000
-#: A unit of more characters is merged with a queue instead of in step with the others.
+#: A unit of more characters takes its merges from a queue instead of in step with the others.
 LONG_UNIT = 96
+#: Bytes of the longest piece that an edge's key can hold.
+LONGEST_PIECE = 255
 _NEVER = np.iinfo(np.int32).max
 
 
+def _varint(data: bytes, at: int) -> tuple[int, int]:
+    value = shift = 0
+    while True:
+        byte = data[at]
+        value |= (byte & 127) << shift
+        at, shift = at + 1, shift + 7
+        if byte < 128:
+            return value, at
+
+
+def _fields(data: bytes) -> Iterator[tuple[int, int | bytes]]:
+    """Number and value of every field of a protocol buffer message."""
+    at = 0
+    while at < len(data):
+        tag, at = _varint(data, at)
+        if tag & 7 == 0:
+            value, at = _varint(data, at)
+        elif tag & 7 == 2:
+            size, at = _varint(data, at)
+            value, at = data[at : at + size], at + size
+        else:
+            size = 8 if tag & 7 == 1 else 4
+            value, at = data[at : at + size], at + size
+        yield tag >> 3, value
+
+
+#: Kinds of pieces, and of models, in a model file.
+NORMAL, UNKNOWN, CONTROL, USER_DEFINED, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
+PROBABILITY, MERGES = 1, 2
+
+
 @dataclass
 class Vocabulary:
     """Pieces, scores and kinds of a SentencePiece model, small enough to broadcast."""
@@ -45,17 +81,36 @@ class Vocabulary:
     _ready: dict = field(default_factory=dict, repr=False)
 
     @classmethod
-    def load(cls, path: str, merges: bool = True) -> Vocabulary:
-        """Read a model file on the driver; `merges` tells a merge model from a probability model."""
-        import sentencepiece
-
-        model = sentencepiece.SentencePieceProcessor(model_file=path)
-        ids = range(model.get_piece_size())
-        normal = [not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i) or model.is_unused(i)) for i in ids]
-        byte_ids = [model.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
-        byte_ids = byte_ids if all(model.is_byte(i) for i in byte_ids) else []
-        prefixed = model.encode("a", out_type=str)[0].startswith(BLANK)
-        return cls([model.id_to_piece(i) for i in ids], [model.get_score(i) for i in ids], normal, byte_ids, model.unk_id(), merges, prefixed)
+    def load(cls, path: str) -> Vocabulary:
+        """Read a model file on the driver.
+
+        Models that this encoder would not follow are refused: those that rewrite their text (character maps,
+        removal of blanks), pieces put in by users, pieces of more than 255 bytes or with a zero byte.
+        """
+        pieces, scores, kinds, kind_of_model = [], [], [], PROBABILITY
+        prefix, trims, marks, rewrites = True, True, True, False
+        for number, value in _fields(Path(path).read_bytes()):
+            if number == 1:
+                own = dict(_fields(value))
+                pieces.append(own.get(1, b"").decode())
+                scores.append(struct.unpack("<f", own[2])[0] if 2 in own else 0.0)
+                kinds.append(own.get(3, NORMAL))
+            elif number == 2:
+                kind_of_model = dict(_fields(value)).get(3, PROBABILITY)
+            elif number == 3:
+                own = dict(_fields(value))
+                rewrites, prefix, trims, marks = bool(own.get(2)), bool(own.get(3, 1)), bool(own.get(4, 1)), bool(own.get(5, 1))
+        if rewrites or trims or not marks:
+            raise ValueError("a model that rewrites its text is not supported")
+        if kind_of_model not in (PROBABILITY, MERGES) or USER_DEFINED in kinds:
+            raise ValueError("only merge and probability models without pieces of users are supported")
+        byte_ids = [i for i, k in enumerate(kinds) if k == BYTE]
+        byte_ids = sorted(byte_ids, key=lambda i: int(pieces[i][3:5], 16)) if len(byte_ids) == 256 else []
+        return cls(pieces, scores, [k == NORMAL for k in kinds], byte_ids, kinds.index(UNKNOWN), kind_of_model == MERGES, prefix)
+
+    def __post_init__(self) -> None:
+        if any(len(p.encode()) > LONGEST_PIECE or "\x00" in p for p, ok in zip(self.pieces, self.normal, strict=True) if ok):
+            raise ValueError("a piece is longer than 255 bytes or holds a zero byte")
 
     def __getstate__(self) -> dict:
         return self.__dict__ | {"_ready": {}}
@@ -220,8 +275,10 @@ def relax_merges(units: list[bytes], vocabulary: Vocabulary) -> tuple[np.ndarray
     ids, sizes = _spelled(data, token, stop, unit, _find(keys, pieces, token, stop), len(units), vocabulary)
     if lone.any():
         parts = np.split(ids, np.cumsum(sizes)[:-1])
-        for i in np.flatnonzero(lone):
-            parts[i] = np.array(merge_queue(units[i], vocabulary), dtype=np.int32)
+        for i in np.flatnonzero(lone).tolist():
+            first, last = np.searchsorted(keys, [starts[i] << 8, ends[i] << 8])
+            own = dict(zip((keys[first:last] - (starts[i] << 8)).tolist(), pieces[first:last].tolist(), strict=True))
+            parts[i] = np.array(merge_queue(units[i], own, vocabulary), dtype=np.int32)
         ids, sizes = np.concatenate(parts), np.fromiter(map(len, parts), dtype=np.int64, count=len(parts))
     return ids, sizes
 
@@ -238,41 +295,43 @@ def _spelled(data: np.ndarray, token: np.ndarray, stop: np.ndarray, unit: np.nda
     return ids.astype(np.int32), np.bincount(unit, weights=size, minlength=count).astype(np.int64)
 
 
-def merge_queue(unit: bytes, vocabulary: Vocabulary) -> list[int]:
-    """The same merges for one long unit, with a queue."""
-    ready = vocabulary.prepared()
-    encoded, rank = ready["encoded"], ready["rank"]
-    parts = [c.encode("utf-8", "surrogatepass") for c in unit.decode("utf-8", "surrogatepass")]
-    after, before = list(range(1, len(parts) + 1)), list(range(-1, len(parts) - 1))
-    queue: list[tuple[int, int, bytes]] = []
-
-    def offer(i: int) -> None:
-        if i >= 0 and after[i] < len(parts):
-            both = parts[i] + parts[after[i]]
-            piece = encoded.get(both)
+def merge_queue(unit: bytes, own: dict[int, int], vocabulary: Vocabulary) -> list[int]:
+    """The same merges for one long unit, from a queue of its edges (start << 8 | length -> piece)."""
+    rank = vocabulary.prepared()["rank"]
+    heads = np.flatnonzero((np.frombuffer(unit, dtype=np.uint8) & 0xC0) != 0x80).tolist()
+    after = dict(zip(heads, [*heads[1:], len(unit)], strict=True))  # the end of each part, by its start
+    before = dict(zip(heads[1:], heads[:-1], strict=True))
+    queue: list[tuple[int, int, int]] = []
+
+    def offer(start: int) -> None:
+        middle = after[start]
+        if middle < len(unit):
+            size = after[middle] - start
+            piece = own.get(start << 8 | size) if size <= LONGEST_PIECE else None
             if piece is not None:
-                heapq.heappush(queue, (int(rank[piece]), i, both))
+                heapq.heappush(queue, (int(rank[piece]), start, start + size))
 
-    for i in range(len(parts)):
-        offer(i)
+    for head in heads:
+        offer(head)
     while queue:
-        _, i, both = heapq.heappop(queue)
-        j = after[i]
-        if not parts[i] or j >= len(parts) or parts[i] + parts[j] != both:
+        _, start, stop = heapq.heappop(queue)
+        middle = after.get(start, -1)
+        if middle < 0 or middle >= len(unit) or after.get(middle) != stop:
             continue
-        parts[i], parts[j] = both, b""
-        after[i] = after[j]
-        if after[i] < len(parts):
-            before[after[i]] = i
-        offer(i)
-        offer(before[i])
+        after[start] = stop
+        del after[middle]
+        if stop < len(unit):
+            before[stop] = start
+        offer(start)
+        if start in before:
+            offer(before[start])
     out: list[int] = []
-    for part in filter(None, parts):
-        piece = encoded.get(part)
+    for start, stop in sorted(after.items()):
+        piece = own.get(start << 8 | stop - start) if stop - start <= LONGEST_PIECE else None
         if piece is not None:
             out.append(piece)
         else:
-            out.extend([vocabulary.byte_ids[x] for x in part] if vocabulary.byte_ids else [vocabulary.unknown])
+            out.extend([vocabulary.byte_ids[x] for x in unit[start:stop]] if vocabulary.byte_ids else [vocabulary.unknown])
     return out
 
 
@@ -348,14 +407,7 @@ def encode(texts: list[str], vocabulary: Vocabulary) -> tuple[np.ndarray, np.nda
     fresh = [u for u in set(units) if u not in store.index]
     if fresh:
         relax = relax_merges if vocabulary.merges else relax_best_path
-        # A unit of the separator's byte would look like a separator; it is spelled apart.
-        plain = [u for u in fresh if "\x00" not in u]
-        odd = [u for u in fresh if "\x00" in u]
-        if plain:
-            store.add(plain, *relax([u.encode("utf-8", "surrogatepass") for u in plain], vocabulary))
-        for unit in odd:
-            ids = merge_queue(unit.encode("utf-8", "surrogatepass"), vocabulary)
-            store.add([unit], np.array(ids, dtype=np.int32), np.array([len(ids)]))
+        store.add(fresh, *relax([u.encode("utf-8", "surrogatepass") for u in fresh], vocabulary))
     which = np.fromiter(map(store.index.__getitem__, units), dtype=np.int64, count=len(units))
     size = store.bounds[which + 1] - store.bounds[which]
     total = np.r_[0, np.cumsum(size)]
@@ -364,7 +416,7 @@ def encode(texts: list[str], vocabulary: Vocabulary) -> tuple[np.ndarray, np.nda
 
 
 def decode(ids: list[int], vocabulary: Vocabulary) -> str:
-    """The text of ids; bytes that are no UTF-8 become the replacement character."""
+    """The text of ids; bytes that are no UTF-8 become the replacement character; no ids are empty text."""
     table = vocabulary.prepared()["table"]
     text = b"".join([table[i] for i in ids]).decode("utf-8", "replace")
     return text[1:] if vocabulary.dummy_prefix and text.startswith(" ") else text
@@ -400,7 +452,7 @@ def encode_documents(docs: DataFrame, vocabulary: Vocabulary, keep: tuple[str, .
 
 
 def decode_documents(encoded: DataFrame, vocabulary: Vocabulary) -> DataFrame:
-    """doc_id and text of rows (doc_id, ids); null ids give empty text."""
+    """doc_id and text of rows (doc_id, ids), each on its own; null ids give empty text, an empty table an empty result; other columns are ignored."""
     shared = encoded.sparkSession.sparkContext.broadcast(vocabulary)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
