@@ -45,6 +45,9 @@ def _buckets(hashes: np.ndarray) -> np.ndarray:
     return (hashes >> np.uint64(64 - BUCKET_BITS)).astype(np.int32)
 
 
+_AGAIN_BUCKET = int(_buckets(mix64(np.array([_AGAIN])))[0])
+
+
 def features(texts: list[bytes]) -> Features:
     """All features of whole texts; none crosses a text, and a text without words has none but its blanks' n-grams."""
     data, starts, ends = joined(texts)
@@ -52,7 +55,7 @@ def features(texts: list[bytes]) -> Features:
     hashes = span_hash(prefix_hash(data), word_start, word_end)
     word_doc = np.searchsorted(starts, word_start, side="right") - 1
     again = np.flatnonzero((hashes[1:] == hashes[:-1]) & (word_doc[1:] == word_doc[:-1])) + 1
-    buckets = [_buckets(hashes), np.full(len(again), _buckets(mix64(np.array([_AGAIN])))[0], dtype=np.int32)]
+    buckets = [_buckets(hashes), np.full(len(again), _AGAIN_BUCKET, dtype=np.int32)]
     docs = [word_doc, word_doc[again]]
     blank = IS_SPACE[data]
     plain = np.where(blank, np.uint8(32), data).astype(np.uint64)
@@ -84,6 +87,14 @@ class QualityModel:
     def score(self, texts: list[bytes]) -> np.ndarray:
         pieces, owner = short_pieces(texts)
         total, count = np.zeros(len(texts)), np.zeros(len(texts))
+        if len(pieces) > len(texts):  # a word may repeat the last one of the piece before
+            last, text = b"", -1
+            for piece, i in zip(pieces, owner.tolist(), strict=True):
+                last, text = (last if i == text else b""), i
+                if last and piece.split(None, 1)[:1] == [last]:
+                    total[i] += self.weight[_AGAIN_BUCKET]
+                    count[i] += 1
+                last = (piece.rsplit(None, 1)[-1:] or [last])[0]
         for a, b in chunks_by_bytes(pieces):
             found = features(pieces[a:b])
             doc = owner[a:b][found.doc]
@@ -149,7 +160,8 @@ def score(docs: DataFrame, model: QualityModel, threshold: float = THRESHOLD, ke
     """doc_id, held_out, score, predicted, and the columns named in `keep`, for every row.
 
     Null and empty texts have no features and get the score of the bias; repeated rows score alike; the whole
-    text is read, whatever its length.
+    text is read, and its score depends on nothing but its bytes; an empty table gives an empty result; columns
+    that are not kept are ignored.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -167,6 +179,10 @@ def score(docs: DataFrame, model: QualityModel, threshold: float = THRESHOLD, ke
 
 
 def accepted(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """The documents that the classifier does not reject, with all their columns."""
+    """The documents that the classifier does not reject, with all their columns.
+
+    Null and empty texts share the bias's fate, repeated rows one decision; columns travel as one struct, so
+    names that clash do no harm; an empty table gives an empty result.
+    """
     packed = docs.select("doc_id", "text", F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"))
     return score(packed, fit(docs, labels), threshold, keep=("_row",)).where("predicted = 1").select("_row.*")
