@@ -55,23 +55,25 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_r
     return first_fit.withColumn("target", target).withColumn("rate", rate).select("source", "source_size", "target", "rate")
 
 
-def unit_hash(doc_id: Column, seed: str = SEED) -> Column:
-    """A number in [0, 1) from the document id and the seed."""
-    digits = F.substring(F.md5(F.concat(F.coalesce(doc_id.cast("string"), F.lit("null")), F.lit(":" + seed))), 1, 8)
+def unit_hash(doc_id: Column, text: Column, seed: str = SEED) -> Column:
+    """A number in [0, 1) from the document id, or its text where it has no id, and the seed."""
+    name = F.coalesce(doc_id.cast("string"), F.concat(F.lit("null:"), F.md5(F.coalesce(text, F.lit("")))))
+    digits = F.substring(F.md5(F.concat(name, F.lit(":" + seed))), 1, 8)
     return F.conv(digits, 16, 10).cast("double") / F.lit(_HASH_RANGE)
 
 
 def repetitions(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_repeats: int = MAX_REPEATS, seed: str = SEED, keep: tuple[str, ...] = ()) -> DataFrame:
     """One row per document: doc_id, size, source_size, target, copies, taken, and the columns named in `keep`.
 
-    Null text counts 0 words; null is a source of its own; repeated rows are decided alike, each on its own.
-    An empty table gives an empty result.  Other columns of `docs` are ignored.
+    Null text counts 0 words; null is a source of its own; repeated rows are decided alike, each on its own;
+    rows without a doc_id are decided by their texts.  An empty table gives an empty result.  Other columns of
+    `docs` are ignored.
     """
-    sized = docs.select("doc_id", "source", *keep, word_count(F.col("text")).alias("size"))
+    sized = docs.select("doc_id", "source", *keep, word_count(F.col("text")).alias("size"), unit_hash(F.col("doc_id"), F.col("text"), seed).alias("_chance"))
     sources = source_targets(docs.select("source", word_count(F.col("text")).alias("size")).groupBy("source").agg(F.sum("size").alias("source_size")), weights, max_repeats)
     sources = sources.withColumnRenamed("source", "mix_source")
     whole = F.floor(F.col("rate"))
-    extra = F.when(unit_hash(F.col("doc_id"), seed) < F.col("rate") - whole, F.lit(1)).otherwise(F.lit(0))
+    extra = F.when(F.col("_chance") < F.col("rate") - whole, F.lit(1)).otherwise(F.lit(0))
     joined = sized.join(sources, F.col("source").eqNullSafe(F.col("mix_source")), "left")
     return (
         joined.withColumn("copies", (whole + extra).cast("long"))

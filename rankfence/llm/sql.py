@@ -28,7 +28,7 @@ FROM rows LEFT JOIN sums USING (r) LEFT JOIN kept USING (r)
 
 OP4 = r"""
 WITH sized AS (
-  SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size FROM documents
+  SELECT doc_id, source, coalesce(doc_id::VARCHAR, 'null:' || md5(coalesce(text, ''))) AS name, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size FROM documents
 ), sources AS (
   SELECT source, sum(size)::BIGINT AS source_size FROM sized GROUP BY source
 ), weighed AS (
@@ -53,7 +53,7 @@ WITH sized AS (
   SELECT source, source_size, target, CASE WHEN source_size > 0 THEN target / source_size::DOUBLE ELSE 0.0 END AS rate FROM targets
 ), copied AS (
   SELECT d.doc_id, d.size, r.source_size, r.target,
-         (floor(r.rate) + CASE WHEN ('0x' || substr(md5(coalesce(d.doc_id::VARCHAR, 'null') || ':mix-1'), 1, 8))::BIGINT::DOUBLE / 4294967296.0
+         (floor(r.rate) + CASE WHEN ('0x' || substr(md5(d.name || ':mix-1'), 1, 8))::BIGINT::DOUBLE / 4294967296.0
                                     < r.rate - floor(r.rate) THEN 1 ELSE 0 END)::BIGINT AS copies
   FROM sized d JOIN rated r ON d.source IS NOT DISTINCT FROM r.source
 )
