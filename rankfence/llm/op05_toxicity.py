@@ -9,6 +9,7 @@ texts that took no part in training the dictionaries.
 from __future__ import annotations
 
 import math
+import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -20,7 +21,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankfence.llm.common import ASCII_LOWER, IS_SPACE, chunks_by_bytes, joined, short_pieces, text_bytes, word_spans
+from rankfence.llm.common import ASCII_LOWER, IS_SPACE, chunks_by_bytes, joined, text_bytes, word_spans
 from rankfence.llm.labelled import Sample, labelled_sample, remainder
 
 #: Bounds of the labelled sample: texts of either label, and bytes in all.
@@ -46,32 +47,68 @@ THRESHOLD = 0.7
 _FOLD = np.where(IS_SPACE, np.uint8(32), ASCII_LOWER)
 
 
-def windows(texts: list[bytes], size: int = WINDOW) -> tuple[list[bytes], np.ndarray]:
+_WORD_START = re.compile(rb"[\x20\x09-\x0D](?=[^\x20\x09-\x0D])")
+_RUN = re.compile(rb"[^\x20\x09-\x0D]+")
+#: A word of more windows' lengths than this is cut.
+LONG_WORD = 4
+
+
+def windows(texts: list[bytes], size: int = WINDOW, offsets: np.ndarray | None = None) -> tuple[list[bytes], np.ndarray]:
     """Windows of whole texts, lower-cased, each with the blank before its first word, and the text each belongs to.
 
-    A window starts at the first word start of each stretch of `size` bytes; text without white space is cut
-    every 4 * size bytes.
+    A window starts at the first word start of each stretch of `size` bytes and ends before the next one, or
+    with its text; text without white space is cut every 4 * size bytes.  With `offsets` the texts are pieces
+    that begin so far into theirs, and stretches are counted from there.
     """
-    data, starts, _ = joined(texts)
+    data, starts, ends = joined(texts)
     data = _FOLD[data]
     begin, end = word_spans(data)
     if not len(begin):
         return [], np.zeros(0, dtype=np.int64)
     length = end - begin
-    pieces = -(-length // (4 * size))
+    pieces = -(-length // (LONG_WORD * size))
     if pieces.max() > 1:
         owner = np.repeat(np.arange(len(begin)), pieces)
         within = np.arange(len(owner)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
-        begin = begin[owner] + within * 4 * size
+        begin = begin[owner] + within * LONG_WORD * size
     doc = np.searchsorted(starts, begin, side="right") - 1
-    stretch = (begin - starts[doc]) // size
+    stretch = (begin - starts[doc] + (0 if offsets is None else offsets[doc])) // size
     first = np.r_[True, (doc[1:] != doc[:-1]) | (stretch[1:] != stretch[:-1])]
     at, doc = begin[first], doc[first]
-    stop = np.r_[at[1:] - 1, len(data) - 1]
+    stop = np.where(np.r_[doc[1:] == doc[:-1], False], np.r_[at[1:] - 1, 0], ends[doc])
     raw = data.tobytes()
     return [raw[a:b] for a, b in zip((at - 1).tolist(), stop.tolist(), strict=True)], doc
 
 
+def stretch_pieces(texts: list[bytes], size: int = WINDOW, most: int = 4 << 20) -> tuple[list[bytes], np.ndarray, np.ndarray]:
+    """Texts in pieces of about `most` bytes, the text of each piece and how far into it the piece begins.
+
+    A piece ends where the whole text has a window start, so its windows are those of the whole text; only a
+    text without such a place makes a longer piece.
+    """
+    out, owner, offset = [], [], []
+    for i, text in enumerate(texts):
+        at = 0
+        while len(text) - at > most:
+            found = _WORD_START.search(text, -(-(at + most) // size) * size - 1)
+            # Inside the stretch no part of a long word may have begun a window.
+            while found:
+                near = text[max(0, found.end() - (LONG_WORD + 2) * size) : found.end()]
+                if all(m.end() <= len(near) - size or m.end() - m.start() <= LONG_WORD * size for m in _RUN.finditer(near)):
+                    break
+                found = _WORD_START.search(text, -(-(found.end() + 1) // size) * size - 1)
+            if not found:
+                break
+            out.append(text[at : found.start()])
+            owner.append(i)
+            offset.append(at)
+            at = found.end()
+        out.append(text[at:])
+        owner.append(i)
+        offset.append(at)
+    return out, np.array(owner, dtype=np.int64), np.array(offset, dtype=np.int64)
+
+
 def _beginnings(word: bytes) -> list[bytes]:
     return [word[:k] for k in range(3, min(len(word), MOST_BEGINNING) + 1)]
 
@@ -139,10 +176,10 @@ class Compressors:
 
     def evidence(self, texts: list[bytes], floors: tuple[int, ...]) -> np.ndarray:
         """For each floor and text: bytes saved beyond the floor a window, and the logarithm of the most that a window saved beyond it."""
-        parts, owner = short_pieces(texts)
+        parts, owner, offset = stretch_pieces(texts)
         total, count, most = np.zeros((len(floors), len(texts))), np.zeros(len(texts)), np.zeros((len(floors), len(texts)))
         for a, b in chunks_by_bytes(parts):
-            pieces, part = windows(parts[a:b])
+            pieces, part = windows(parts[a:b], offsets=offset[a:b])
             doc = owner[a:b][part]
             gains = self.gains(pieces)
             count += np.bincount(doc, minlength=len(texts))
@@ -252,7 +289,8 @@ def score(docs: DataFrame, model: ToxicityModel, threshold: float = THRESHOLD) -
     """doc_id, held_out, score, predicted for every row.
 
     Null, empty and blank texts have no window and get the least score; repeated rows score alike; whole texts
-    are read, whatever their length; other columns are ignored.
+    are read, and a text's score depends on nothing but its bytes; an empty table gives an empty result; other
+    columns are ignored.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
