@@ -97,8 +97,12 @@ def pack(docs: DataFrame, tokenizer: ByteTokenizer, row_length: int = ROW_LENGTH
     """One row a packed sequence: pack_id, n_tokens, input_ids (row_length, padded), cu_seqlens, position_resets, doc_ids, doc_offsets.
 
     doc_offsets tells where in its document a segment begins, so documents can be put together again.
-    Null and empty texts have no tokens and are in no row; repeated rows are packed each; an empty table gives
-    no rows; other columns are ignored.  A document longer than a window is a window of its own.
+    pack_id is a hash of the segments, the same whenever the same segments are packed together; rows of equal
+    segments, which only repeated rows can make, share it.  Which documents meet in a window follows the order
+    and the splits of the input.
+    Null and empty texts have no tokens and are in no row; repeated rows are packed each; a null doc_id is a
+    null in doc_ids; an empty table gives no rows; other columns are ignored.  A document longer than a window
+    is a window of its own.
     """
     shared = docs.sparkSession.sparkContext.broadcast(tokenizer)
 
@@ -136,19 +140,40 @@ def pack(docs: DataFrame, tokenizer: ByteTokenizer, row_length: int = ROW_LENGTH
 
     schema = "n_tokens long, input_ids array<int>, cu_seqlens array<int>, position_resets array<int>, doc_ids array<long>, doc_offsets array<long>"
     packed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
-    return packed.select(F.monotonically_increasing_id().alias("pack_id"), "*")
+    return packed.select(F.xxhash64("doc_ids", "doc_offsets", "cu_seqlens").alias("pack_id"), "*")
 
 
 def write_packs(packs: DataFrame, path: str) -> None:
-    """Binary form of the rows for training readers: little-endian 32-bit ids and segment bounds, as Parquet binaries.
+    """Binary form of the rows for training readers: little-endian 32-bit numbers, as Parquet binaries.
 
     A row's `ids` is row_length numbers, so the column is the packed matrix end to end; `bounds` are the
-    cumulative segment lengths, from which positions restart.
+    cumulative segment lengths and `resets` the places where positions start again at 0.  No rows make an
+    empty table.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            columns = [pa.array([np.asarray(x, dtype="<i4").tobytes() for x in batch.column(k).to_pylist()], pa.binary()) for k in (1, 2)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["pack_id", "ids", "bounds"])
+            columns = [pa.array([np.asarray(x, dtype="<i4").tobytes() for x in batch.column(k).to_pylist()], pa.binary()) for k in (1, 2, 3)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["pack_id", "ids", "bounds", "resets"])
 
-    packs.select("pack_id", "input_ids", "cu_seqlens").mapInArrow(run, "pack_id long, ids binary, bounds binary").write.mode("overwrite").parquet(path)
+    written = packs.select("pack_id", "input_ids", "cu_seqlens", "position_resets").mapInArrow(run, "pack_id long, ids binary, bounds binary, resets binary")
+    written.write.mode("overwrite").parquet(path)
+
+
+def read_packs(packs: DataFrame) -> DataFrame:
+    """Rows of write_packs as arrays again: pack_id, input_ids, cu_seqlens, position_resets."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            columns = [pa.array([np.frombuffer(x, dtype="<i4") for x in batch.column(k).to_pylist()], pa.list_(pa.int32())) for k in (1, 2, 3)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["pack_id", "input_ids", "cu_seqlens", "position_resets"])
+
+    return packs.select("pack_id", "ids", "bounds", "resets").mapInArrow(run, "pack_id long, input_ids array<int>, cu_seqlens array<int>, position_resets array<int>")
+
+
+def segments(packs: DataFrame) -> DataFrame:
+    """doc_id, offset, ids of every segment of packed rows: documents are put together again in the order of offset."""
+    place = F.posexplode("doc_ids").alias("_k", "doc_id")
+    each = packs.select("input_ids", "cu_seqlens", "doc_offsets", place)
+    at = lambda k: F.element_at("cu_seqlens", (F.col("_k") + k).cast("int"))
+    return each.select("doc_id", F.element_at("doc_offsets", (F.col("_k") + 1).cast("int")).alias("offset"), F.slice("input_ids", at(1) + 1, at(2) - at(1)).alias("ids"))
