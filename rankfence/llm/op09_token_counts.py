@@ -1,8 +1,8 @@
 """Token counts of sections by offset mapping.
 
-A document is encoded once, whole; the bytes of its tokens, added up, give every token's span, and the spans
-are joined with the spans of the sections by binary search.  A token that crosses a boundary is allocated by
-a rule that the caller names.
+A document is encoded once, whole; the bytes of its tokens, added up, give every token's span of characters,
+and the spans are joined with the spans of the sections by binary search.  A token of a part of a character
+spans that character.  A token that crosses a boundary is allocated by a rule that the caller names.
 """
 
 from __future__ import annotations
@@ -15,25 +15,29 @@ from pyspark.sql import DataFrame
 
 from rankfence.llm.bpe import ByteTokenizer
 
-#: most: the section with most of the token's bytes, the first of equals; first: that of its first byte; last: that of its last.
+#: most: the section with most of the token's characters, the first of equals; first: that of its first character; last: that of its last.
 RULES = ("most", "first", "last")
 
 
-def line_starts(text: bytes) -> np.ndarray:
-    """Sections as lines: byte offsets of their starts; a line owns the newline that ends it."""
-    data = np.frombuffer(text, dtype=np.uint8)
-    starts = np.r_[0, np.flatnonzero(data == 10) + 1]
+def line_starts(text: str) -> np.ndarray:
+    """Sections as lines: character offsets of their starts; a line owns the newline that ends it."""
+    starts = np.cumsum([0, *(len(line) + 1 for line in text.split("\n"))])
     return starts[starts < len(text)].astype(np.int64)
 
 
-def attribute(token_sizes: np.ndarray, starts: np.ndarray, size: int, rule: str = "most") -> tuple[np.ndarray, int]:
-    """Tokens of each section, and how many tokens cross a boundary.  Sections cover bytes 0 to `size`."""
+def character_spans(token_sizes: np.ndarray, raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """First character and one past the last of each token, given the bytes of the tokens and of the text."""
+    end = np.cumsum(token_sizes)
+    character = np.cumsum((np.frombuffer(raw, dtype=np.uint8) & 0xC0) != 0x80) - 1
+    return character[end - token_sizes], character[end - 1] + 1
+
+
+def attribute(begin: np.ndarray, end: np.ndarray, starts: np.ndarray, size: int, rule: str = "most") -> tuple[np.ndarray, int]:
+    """Tokens of each section, and how many tokens cross a boundary.  Sections cover characters 0 to `size`."""
     if rule not in RULES:
         raise ValueError(f"unknown rule {rule}")
-    end = np.cumsum(token_sizes)
-    begin = end - token_sizes
     first = np.searchsorted(starts, begin, side="right") - 1
-    last = np.searchsorted(starts, np.maximum(end - 1, begin), side="right") - 1
+    last = np.searchsorted(starts, end - 1, side="right") - 1
     chosen = last.copy() if rule == "last" else first.copy()
     crossing = np.flatnonzero(last > first)
     if rule == "most":
@@ -44,7 +48,7 @@ def attribute(token_sizes: np.ndarray, starts: np.ndarray, size: int, rule: str
     return np.bincount(chosen, minlength=len(starts)), len(crossing)
 
 
-def section_counts(docs: DataFrame, tokenizer: ByteTokenizer, sections: Callable[[bytes], np.ndarray] = line_starts, rule: str = "most") -> DataFrame:
+def section_counts(docs: DataFrame, tokenizer: ByteTokenizer, sections: Callable[[str], np.ndarray] = line_starts, rule: str = "most") -> DataFrame:
     """doc_id, n_tokens, n_sections, n_crossing, section_tokens (their sum is n_tokens), for every row.
 
     Null and empty texts have neither tokens nor sections; repeated rows count alike; whole texts are read,
@@ -57,9 +61,9 @@ def section_counts(docs: DataFrame, tokenizer: ByteTokenizer, sections: Callable
             rows = []
             for value in batch.column(1):
                 text = value.as_py() or ""
-                raw = text.encode()
                 sizes = shared.value.sizes()[shared.value.encode(text)]
-                rows.append((len(sizes), *attribute(sizes, sections(raw), len(raw), rule)))
+                begin, end = character_spans(sizes, text.encode())
+                rows.append((len(sizes), *attribute(begin, end, sections(text), len(text), rule)))
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column(0),
