@@ -150,7 +150,7 @@ def test_pieces_equal_the_library(vocabulary, texts):
     import sentencepiece
 
     model = sentencepiece.SentencePieceProcessor(model_file=f"{TOKENIZERS}/piece_bpe_32k.model")
-    rows = ["", "a", " a", "  a  b ", "   ", "a\nb\n\n", "日本語 é 🙂\t", "\x00a", "x" * 500, "ab" * 300, "▁x a▁b", "<s> <0x0A> </s>", *list(texts.values())[:120]]
+    rows = ["", "a", " a", "  a  b ", "   ", "a\nb\n\n", "日本語 é 🙂\t", "\x00a", "a\x00b" * 60, "x" * 500, "ab" * 300, "日本語" * 90, "the" * 200 + "é\x00" * 80, "▁x a▁b", "<s> <0x0A> </s>", *list(texts.values())[:120]]
     ids, bounds = op02_pieces.encode(rows, vocabulary)
     for i, text in enumerate(rows):
         own = ids[bounds[i] : bounds[i + 1]].tolist()
@@ -162,6 +162,8 @@ def test_best_path_beats_every_other_path():
     pieces_ = ["▁", "a", "b", "ab", "▁a", "ba", "bb", "aab"]
     scores = [-3.0, -2.0, -2.5, -2.2, -2.9, -2.1, -4.0, -3.3]
     known = op02_pieces.Vocabulary(["<unk>", *pieces_], [0.0, *scores], [False] + [True] * 8, [], 0, merges=False)
+    with pytest.raises(ValueError):
+        op02_pieces.Vocabulary(["<unk>", "x" * 256], [0.0, 1.0], [False, True], [], 0)
     table = dict(zip((p.encode() for p in pieces_), scores, strict=True))
 
     def best(data: bytes) -> float:
@@ -280,7 +282,11 @@ def test_mixing_targets(spark):
         assert abs(r["target"] - target[r["source"]]) < 1e-6 and r["source_size"] == sizes[r["source"]]
         assert r["taken"] == r["size"] * r["copies"] <= 3 * r["size"]
         taken[r["source"]] += r["taken"]
-    assert all(abs(taken[s] - target[s]) < 0.35 * target[s] + 60 for s in sizes)
+    # One Bernoulli copy a document: five deviations of their sum.
+    for source in sizes:
+        rate = target[source] / sizes[source]
+        spread = sum(len(WORD.findall(t)) ** 2 for s, t in zip(sources, rows, strict=True) if s == source) * (rate % 1) * (1 - rate % 1)
+        assert abs(taken[source] - target[source]) <= 5 * spread**0.5 + 1e-6
     mixed = op04_mixing.mix(docs)
     assert mixed.columns == docs.columns and mixed.count() == sum(r["copies"] for r in found)
 
@@ -399,7 +405,7 @@ def test_best_fit(seed):
 
 
 def test_packing_loses_nothing(spark, tokenizer, odd, tmp_path):
-    packed = op08_packing.pack(odd.where("doc_id is not null"), tokenizer, row_length=64, window_tokens=2000)
+    packed = op08_packing.pack(odd, tokenizer, row_length=64, window_tokens=2000)
     tokens = collections.defaultdict(list)
     for r in packed.collect():
         assert len(r["input_ids"]) == 64 and r["cu_seqlens"][-1] == r["n_tokens"] and r["position_resets"] == r["cu_seqlens"][:-1]
@@ -408,21 +414,60 @@ def test_packing_loses_nothing(spark, tokenizer, odd, tmp_path):
             tokens[doc].append((offset, r["input_ids"][r["cu_seqlens"][k] : r["cu_seqlens"][k + 1]]))
         positions = op08_packing.position_ids(np.array(r["cu_seqlens"]), 64)
         assert all(positions[p] == 0 for p in r["position_resets"])
-    for r in odd.where("doc_id is not null and doc_id <> 4").collect():
+    for r in odd.where("doc_id is null or doc_id <> 4").collect():
         whole = [t for _, part in sorted(tokens[r["doc_id"]]) for t in part]
         assert whole == tokenizer.encode(r["text"] or "").tolist()
+    assert {tuple(part) for _, part in tokens[4]} == {tuple(tokenizer.encode("a b c d e f").tolist())} and len(tokens[4]) == 2
     op08_packing.write_packs(packed, str(tmp_path / "packs"))
-    assert spark.read.parquet(str(tmp_path / "packs")).where("octet_length(ids) = 256").count() == packed.count()
+    back = op08_packing.read_packs(spark.read.parquet(str(tmp_path / "packs")))
+    shown = lambda frame: sorted(tuple(map(str, r)) for r in frame.select("pack_id", "input_ids", "cu_seqlens", "position_resets").collect())
+    assert shown(back) == shown(packed) == shown(op08_packing.pack(odd, tokenizer, row_length=64, window_tokens=2000))
+    parts = sorted((r["doc_id"] or -1, r["offset"], r["ids"]) for r in op08_packing.segments(packed).collect())
+    assert parts == sorted((d or -1, o, list(t)) for d, own in tokens.items() for o, t in own)
+    none = op08_packing.pack(odd.limit(0), tokenizer)
+    assert none.count() == 0
+    op08_packing.write_packs(none, str(tmp_path / "none"))
+    assert spark.read.parquet(str(tmp_path / "none")).count() == 0
 
 
 def test_section_counts(spark, tokenizer, odd):
-    assert [x.tolist() if hasattr(x, "tolist") else x for x in op09_token_counts.attribute(np.array([2, 3, 4]), np.array([0, 3]), 9)] == [[1, 2], 1]
-    assert op09_token_counts.attribute(np.array([2, 2]), np.array([0, 3]), 4)[0].tolist() == [2, 0]  # equal halves: the first
-    assert op09_token_counts.attribute(np.array([2, 2]), np.array([0, 3]), 4, "last")[0].tolist() == [1, 1]
+    given = lambda sizes: (np.cumsum(sizes) - sizes, np.cumsum(sizes))
+    assert [x.tolist() if hasattr(x, "tolist") else x for x in op09_token_counts.attribute(*given([2, 3, 4]), np.array([0, 3]), 9)] == [[1, 2], 1]
+    assert op09_token_counts.attribute(*given([2, 2]), np.array([0, 3]), 4)[0].tolist() == [2, 0]  # equal halves: the first
+    assert op09_token_counts.attribute(*given([2, 2]), np.array([0, 3]), 4, "last")[0].tolist() == [1, 1]
     for r in op09_token_counts.section_counts(odd, tokenizer).collect():
         assert sum(r["section_tokens"]) == r["n_tokens"] and len(r["section_tokens"]) == r["n_sections"]
     row = op09_token_counts.section_counts(documents(spark, ["one two\nthree\n"]), tokenizer).first()
     assert row["n_sections"] == 2
+    assert op09_token_counts.section_counts(odd.limit(0), tokenizer).count() == 0
+
+
+def counted_by_hand(text, tokenizer, rule):
+    """Tokens of each line, character by character."""
+    line_of, line = [], 0
+    for c in text:
+        line_of.append(line)
+        line += c == "\n"
+    where = [i for i, c in enumerate(text) for _ in c.encode()]
+    counts, crossing, at = [0] * (max(line_of, default=-1) + 1), 0, 0
+    for size in tokenizer.sizes()[tokenizer.encode(text)].tolist():
+        lines = [line_of[i] for i in sorted(set(where[at : at + size]))]
+        at += size
+        crossing += lines[0] != lines[-1]
+        chosen = {"first": lines[0], "last": lines[-1], "most": max(dict.fromkeys(lines), key=lines.count)}[rule]
+        counts[chosen] += 1
+    return counts, crossing
+
+
+@pytest.mark.parametrize("rule", op09_token_counts.RULES)
+def test_section_counts_match_a_count_by_hand(spark, tokenizer, texts, rule):
+    rng = random.Random(rule)
+    rows = ["".join(rng.choice(["a", " ", "\n", "\n\n", "é", "🙂", "日本", " the", "  ", "\n\n\n x"]) for _ in range(rng.randint(0, 80))) for _ in range(60)]
+    rows += [*list(texts.values())[:60], "\n", "\n\n\n\n", "é\né", None]
+    found = {r["doc_id"]: r for r in op09_token_counts.section_counts(documents(spark, rows), tokenizer, rule=rule).collect()}
+    for i, text in enumerate(rows):
+        counts, crossing = counted_by_hand(text or "", tokenizer, rule)
+        assert (found[i]["section_tokens"], found[i]["n_crossing"]) == (counts, crossing)
 
 
 def test_tokenizer_file_is_what_it_says():
