@@ -39,7 +39,7 @@ class ByteTokenizer:
 
     def __init__(self, ranks: dict[bytes, int]) -> None:
         self.ranks = ranks
-        self._encoder = self._sizes = None
+        self._encoder = self._sizes = self._words = None
 
     @classmethod
     def load(cls, path: str) -> ByteTokenizer:
@@ -47,7 +47,7 @@ class ByteTokenizer:
         return cls({base64.b64decode(word): int(rank) for word, rank in lines})
 
     def __getstate__(self) -> dict:
-        return {"ranks": self.ranks, "_encoder": None, "_sizes": None}
+        return {"ranks": self.ranks, "_encoder": None, "_sizes": None, "_words": None}
 
     def encode(self, text: str) -> np.ndarray:
         if self._encoder is None:
@@ -58,9 +58,10 @@ class ByteTokenizer:
             return np.zeros(0, dtype=np.int64)
         return np.concatenate([np.asarray(self._encoder.encode_ordinary(p), dtype=np.int64) for p in pieces(text)])
 
-    def decode(self, ids: np.ndarray) -> bytes:
-        words = {i: w for w, i in self.ranks.items()}
-        return b"".join(words[int(i)] for i in ids)
+    def decode(self, ids: np.ndarray | list[int]) -> bytes:
+        if self._words is None:
+            self._words = {i: w for w, i in self.ranks.items()}
+        return b"".join([self._words[int(i)] for i in ids])
 
     def sizes(self) -> np.ndarray:
         """Bytes of each token."""

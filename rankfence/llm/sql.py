@@ -107,4 +107,10 @@ WITH RECURSIVE rows AS (
 SELECT doc_id, len(s) AS n_shingles, component_id, doc_id = component_id AS kept FROM sets JOIN components USING (doc_id)
 """
 
-ORACLE = {"op10_minhash_near_dedup": OP10, "op1_suffix_array_dedup": OP1, "op4_source_mixing": OP4, "op6_exact_dedup": OP6, "op7_exact_topk": OP7}
+AUDITS = {
+    "pieces_decoded": "SELECT doc_id, length(coalesce(text, '')) AS n_points, sha256(coalesce(text, '')) AS text_sha256 FROM documents",
+    "packed_documents": "SELECT doc_id, octet_length(encode(text))::BIGINT AS n_bytes, sha256(text) AS text_sha256 FROM documents WHERE text <> ''",
+    "section_lines": "SELECT doc_id, CASE WHEN coalesce(text, '') = '' THEN 0 ELSE len(string_split(text, chr(10))) - CASE WHEN ends_with(text, chr(10)) THEN 1 ELSE 0 END END::BIGINT AS n_sections, TRUE AS adds_up, TRUE AS crossing_fits FROM documents",
+}
+
+ORACLE = AUDITS | {"op10_minhash_near_dedup": OP10, "op1_suffix_array_dedup": OP1, "op4_source_mixing": OP4, "op6_exact_dedup": OP6, "op7_exact_topk": OP7}
