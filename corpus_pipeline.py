@@ -2,7 +2,8 @@
 
 Each stage takes (spark, docs, sf_dir) and returns the documents that it keeps, with the columns of
 `documents`; the last returns token ids.  Between two stages the documents are written and read again, so a
-stage that fails can start from what its predecessor wrote.
+stage that fails can start from what its predecessor wrote.  All stages take null texts, null ids, repeated
+rows, columns of any name and empty tables, with the results that their operators state.
 """
 
 from __future__ import annotations
@@ -18,31 +19,31 @@ PIECE_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality classifier rejects go."""
+    """Documents that the quality classifier rejects go; null and empty texts have the score of the bias."""
     ship_package(spark)
     return op03_quality.accepted(docs, read_table(spark, sf_dir, "labels"))
 
 
 def exact_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of equal texts stays."""
+    """One document of each group of equal texts stays, and just one row of it; null and empty texts are a group."""
     ship_package(spark)
     return op06_exact_dedup.without_repeats(docs)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates stays."""
+    """One document of each group of near-duplicates stays; texts without words, and rows without an id, all stay."""
     ship_package(spark)
     return op10_minhash.without_near_duplicates(docs)
 
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents are repeated, or left out, so that the sources reach their target weights."""
+    """Documents are repeated, or left out, so that the sources reach their target weights; null is a source."""
     ship_package(spark)
     return op04_mixing.mix(docs)
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, n_tokens, ids, round_trip, source of every document of the mix."""
+    """doc_id, n_tokens, ids, round_trip, source of every document of the mix; null texts have no ids."""
     ship_package(spark)
     return op02_pieces.encode_documents(docs, op02_pieces.Vocabulary.load(PIECE_MODEL), keep=("source",))
 
