@@ -3,7 +3,8 @@
 Two dictionaries are made by zstandard's trainer, one from ordinary and one from toxic text.  A text is cut
 into short windows at word starts; a window that the toxic dictionary compresses better than the ordinary one
 by more than noise speaks for toxicity.  Sizes, thresholds and the scale of the score are chosen on labelled
-texts that took no part in training the dictionaries.
+texts that took no part in training the dictionaries they are chosen with; the dictionaries used are then
+trained once more, on all of them.
 """
 
 from __future__ import annotations
@@ -35,7 +36,7 @@ ORDINARY_BYTES = 16000
 #: The longest beginning of a word, with its blank.
 MOST_BEGINNING = 16
 #: Tried on the calibration texts: least contrast of what the toxic dictionary is trained on, and its bytes.
-CONTRASTS = (-1.0, 0.0, 1.0, 2.0, 2.5, 3.0)
+CONTRASTS = (0.0, 1.0, 2.0, 3.0)
 TOXIC_BYTES = (1000, 2000)
 #: Tried on the calibration texts: bytes that a window must save before they count.
 FLOORS = (0, 1, 2)
@@ -223,8 +224,8 @@ def _logistic(x: np.ndarray, y: np.ndarray, rounds: int = 30) -> np.ndarray:
     return beta
 
 
-def dictionaries(toxic: list[bytes], plain: list[bytes]) -> Iterator[tuple[bytes, bytes]]:
-    """Pairs to choose from, ordinary and toxic, of equal length within a pair.
+def dictionaries(toxic: list[bytes], plain: list[bytes]) -> Iterator[tuple[tuple[float, int], tuple[bytes, bytes]]]:
+    """Pairs to choose from, ordinary and toxic, of equal length within a pair, each under the contrast and size that it was made with.
 
     First the two made by the trainer from all windows of either side.  In the others what the trainer makes
     from the telling beginnings goes after the ordinary dictionary, so that plain words cost the same in both;
@@ -234,13 +235,14 @@ def dictionaries(toxic: list[bytes], plain: list[bytes]) -> Iterator[tuple[bytes
     most = ORDINARY_BYTES + max(TOXIC_BYTES)
     longer, whole = trained(pieces, most), trained([[x] for x in windows(toxic, 256)[0]], most)
     width = max(len(longer), len(whole))
-    yield longer.rjust(width, b"\x00"), whole.rjust(width, b"\x00")
+    yield (-math.inf, most), (longer.rjust(width, b"\x00"), whole.rjust(width, b"\x00"))
     ratio = contrast(toxic, plain)
     ordinary = longer[-ORDINARY_BYTES:]
     for least in CONTRASTS:
         samples = telling(toxic, ratio, least)
-        for special in dict.fromkeys(trained(samples, size) for size in TOXIC_BYTES) if samples else ():
-            yield ordinary + b"\x00" * len(special), ordinary + special
+        for size in TOXIC_BYTES if samples else ():
+            special = trained(samples, size)
+            yield (least, size), (ordinary + b"\x00" * len(special), ordinary + special)
 
 
 def _best_cut(line: np.ndarray, y: np.ndarray, prior: float) -> tuple[float, float]:
@@ -255,25 +257,37 @@ def _best_cut(line: np.ndarray, y: np.ndarray, prior: float) -> tuple[float, flo
 
 
 def train(sample: Sample, prior: float = 0.1, threshold: float = THRESHOLD) -> ToxicityModel:
-    """Dictionaries from the even texts of the sample, settings and calibration from the odd ones.
+    """Settings and calibration from texts that the dictionaries were not trained on, dictionaries from all texts.
 
-    Of the settings the one with the best F1 measure on the odd texts is taken, and the bias is moved so that a
-    score of `threshold` lies where that measure is reached.  Without texts of both labels every score is `prior`.
+    Pairs made from the even texts are judged on the odd ones and the other way round.  Of the settings the one
+    with the best F1 measure over both is taken, and the bias is moved so that a score of `threshold` lies where
+    that measure is reached; the pair is then made anew from all texts with that setting.  Without texts of both
+    labels every score is `prior`.
     """
     toxic = [t for t, y in zip(sample.texts, sample.labels, strict=True) if y == 1]
     plain = [t for t, y in zip(sample.texts, sample.labels, strict=True) if y == 0]
     flat = math.log(prior / (1 - prior))
     if len(toxic) < 4 or len(plain) < 4:
         return ToxicityModel(b"\x00" * 64, b"\x00" * 64, (0.0, 0.0), flat)
-    texts, y = toxic[1::2] + plain[1::2], np.r_[np.ones(len(toxic[1::2])), np.zeros(len(plain[1::2]))]
+    judged: dict[tuple, list[np.ndarray]] = {}
+    truth = []
+    for half in (0, 1):
+        texts = toxic[1 - half :: 2] + plain[1 - half :: 2]
+        truth.append(np.r_[np.ones(len(toxic[1 - half :: 2])), np.zeros(len(plain[1 - half :: 2]))])
+        for (setting, pair), thorough in product(dictionaries(toxic[half::2], plain[half::2]), (False, True)):
+            held = Compressors(*pair, thorough)
+            judged.setdefault((setting, thorough), []).append(np.concatenate([held.evidence(texts[a:b], FLOORS) for a, b in chunks_by_bytes(texts)], axis=1))
+    y = np.concatenate(truth)
+    whole = dict(dictionaries(toxic, plain))
     best, model = -1.0, None
-    for pair, thorough in product(dictionaries(toxic[::2], plain[::2]), (False, True)):
-        held = Compressors(*pair, thorough)
-        for floor, x in zip(FLOORS, np.concatenate([held.evidence(texts[a:b], FLOORS) for a, b in chunks_by_bytes(texts)], axis=1), strict=True):
+    for (setting, thorough), parts in judged.items():
+        if len(parts) < 2 or setting not in whole:
+            continue
+        for floor, x in zip(FLOORS, np.concatenate(parts, axis=1), strict=True):
             beta = _logistic(x, y)
             f1, cut = _best_cut(x @ beta[:2], y, prior)
             if f1 > best:
-                best, model = f1, ToxicityModel(*pair, (float(beta[0]), float(beta[1])), float(math.log(threshold / (1 - threshold)) - cut), floor, thorough)
+                best, model = f1, ToxicityModel(*whole[setting], (float(beta[0]), float(beta[1])), float(math.log(threshold / (1 - threshold)) - cut), floor, thorough)
     return model
 
 
