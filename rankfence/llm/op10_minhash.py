@@ -26,9 +26,10 @@ SIMILARITY = 75
 #: 32 bands of 4 coordinates: a pair at 0.75 is missed with probability 5e-6.
 BANDS, ROWS = 32, 4
 RING_BITS = 20
-#: Documents in a block of a bucket, and rows that a task compares, about.
+#: Documents in a block of a bucket, and their shingles; shingles that a task compares, about (8 bytes each).
 BLOCK_ROWS = 512
-TASK_ROWS = 4096
+BLOCK_SHINGLES = 1 << 17
+TASK_SHINGLES = 1 << 19
 
 _RING = 1 << RING_BITS
 _COORDINATES = BANDS * ROWS
@@ -213,35 +214,40 @@ def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return possible.join(right, "b").join(left, "a").select("a", "b", "left", "right").mapInArrow(_confirm, "a long, b long")
 
 
-def links_across(members: DataFrame, reached: DataFrame, sets: DataFrame, block_rows: int = BLOCK_ROWS, task_rows: int = TASK_ROWS) -> DataFrame:
-    """Links between different components that share a bucket of a band.
+def links_across(members: DataFrame, reached: DataFrame, sets: DataFrame, block_rows: int = BLOCK_ROWS, block_shingles: int = BLOCK_SHINGLES, task_shingles: int = TASK_SHINGLES) -> DataFrame:
+    """Links between different components that share a bucket (band, id, n_shingles) of a band.
 
     Buckets that hold one component have nothing to tell.  In the others the rows of the largest component have
     nothing to tell each other, so only the rest of a bucket, the strays, are compared, with each other and
-    with all of that component.  Either part is split into blocks of about block_rows documents; every block
-    of strays meets every block in one task, which compares the full sets and returns as many links as join
-    what is linked.  A row is repeated for each block of strays, not for each block, so a hot bucket of one
-    family costs its rows once; the output is bounded by the documents and no list of pairs is ever made.
+    with all of that component.  Either part is split into blocks of bounded rows and shingles (a bucket that
+    fits one block is left whole); every block of strays meets every block in one task, which compares the full
+    sets and returns as many links as join what is linked.  A row is repeated for each block of strays, not for
+    each block, so a hot bucket of one family costs its rows once; the output is bounded by the documents and
+    no list of pairs is ever made.
     """
-    placed = materialise(members.join(reached, "id", "left").select("band", "id", F.coalesce("component", "id").alias("component")), "placed")
-    sizes = placed.groupBy("band", "component").agg(F.count(F.lit(1)).alias("rows"))
-    open_ = sizes.groupBy("band").agg(F.max(F.struct("rows", "component")).alias("main"), F.sum("rows").alias("rows")).where("rows > main.rows")
-    blocks = lambda rows: F.ceil(rows / F.lit(block_rows)).cast("long")
-    open_ = materialise(open_.select("band", F.col("main.component").alias("main"), blocks(F.col("main.rows")).alias("main_blocks"), blocks(F.col("rows") - F.col("main.rows")).alias("strays")), "open-buckets")
+    placed = materialise(members.join(reached, "id", "left").select("band", "id", "n_shingles", F.coalesce("component", "id").alias("component")), "placed")
+    sizes = placed.groupBy("band", "component").agg(F.count(F.lit(1)).alias("rows"), F.sum("n_shingles").alias("shingles"))
+    open_ = sizes.groupBy("band").agg(F.max(F.struct("rows", "shingles", "component")).alias("main"), F.sum("rows").alias("rows"), F.sum("shingles").alias("shingles")).where("rows > main.rows")
+    blocks = lambda rows, shingles: F.ceil(F.greatest(rows / F.lit(block_rows), shingles / F.lit(block_shingles))).cast("long")
+    whole = blocks(F.col("rows"), F.col("shingles")) <= 1
+    strays = F.when(whole, F.lit(1).cast("long")).otherwise(blocks(F.col("rows") - F.col("main.rows"), F.col("shingles") - F.col("main.shingles")))
+    main_blocks = F.when(whole, F.lit(0).cast("long")).otherwise(blocks(F.col("main.rows"), F.col("main.shingles")))
+    open_ = materialise(open_.select("band", F.col("main.component").alias("main"), strays.alias("strays"), main_blocks.alias("main_blocks")), "open-buckets")
     # Strays are in the blocks below `strays`, the largest component in those from there on.
-    apart = placed.join(open_, "band").withColumn(
-        "block", F.when(F.col("component") == F.col("main"), F.col("strays") + F.pmod(F.xxhash64("id"), F.col("main_blocks"))).otherwise(F.pmod(F.xxhash64("id"), F.col("strays")))
-    )
+    inside = (F.col("component") == F.col("main")) & (F.col("main_blocks") > 0)
+    block = F.when(inside, F.col("strays") + F.pmod(F.xxhash64("id"), F.greatest("main_blocks", F.lit(1)))).otherwise(F.pmod(F.xxhash64("id"), F.col("strays")))
     last = F.when(F.col("block") < F.col("strays"), F.col("strays") + F.col("main_blocks")).otherwise(F.col("strays"))
     meets = F.transform(F.sequence(F.lit(0).cast("long"), last - 1), lambda x: F.struct(F.least(x, F.col("block")).alias("one"), F.greatest(x, F.col("block")).alias("two")))
-    dealt = materialise(apart.withColumn("meets", F.explode(meets)).select("band", "id", "component", "block", "meets.one", "meets.two"), "apart")
+    apart = placed.join(open_, "band").withColumn("block", block)
+    dealt = materialise(apart.withColumn("meets", F.explode(meets)).select("band", "id", "n_shingles", "component", "block", "meets.one", "meets.two"), "apart")
     release(placed, open_)
-    tasks = max(1, -(-dealt.count() // task_rows))
-    tasked = dealt.withColumn("task", F.pmod(F.xxhash64("band", "one", "two"), F.lit(tasks).cast("long")))
+    volume = dealt.agg(F.sum("n_shingles")).first()[0] or 0
+    tasks = max(1, -(-int(volume) // task_shingles))
+    tasked = dealt.drop("n_shingles").withColumn("task", F.pmod(F.xxhash64("band", "one", "two"), F.lit(tasks).cast("long")))
     return tasked.join(sets, "id").groupBy("task").applyInArrow(_across, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
+def near_duplicates(docs: DataFrame, **blocks: int) -> DataFrame:
     """Every row: doc_id, n_shingles, component_id, kept.
 
     Documents with equal sets are folded into a class first, represented by its smallest doc_id, so copies
@@ -252,18 +258,21 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     checked, block by block.
 
     A doc_id names one document: rows that repeat it with the same text get the same answer, and rows that
-    repeat it with other texts are linked through any of them.  Null and empty texts have an empty set and are
+    repeat it with other texts are linked through any of them.  `blocks` are the sizes of links_across.  Null and empty texts have an empty set and are
     linked with nothing; a null doc_id is linked with nothing and kept.  An empty table gives an empty result;
     other columns are ignored.
     """
     sketch = materialise(sketches(docs), "sketches")
     named = sketch.where("digest is not null and doc_id is not null")
-    # The bands follow from the set, so any row's will do.
-    classes = named.groupBy("digest").agg(F.min(F.struct("doc_id", "text_key")).alias("first"), F.first("bands").alias("bands"))
-    classes = materialise(classes.select("digest", F.col("first.doc_id").alias("id"), F.col("first.text_key").alias("text_key"), "bands"), "classes")
-    banded = materialise(classes.select("id", F.explode("bands").alias("band")).distinct(), "bands")
+    repeated = materialise(named.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("_id")), "repeated-ids")
+    twice = not repeated.isEmpty()
+    once = lambda rows, *keys: rows.dropDuplicates(list(keys)) if twice else rows
+    classes = named.groupBy("digest").agg(F.min(F.struct("doc_id", "text_key")).alias("first"))
+    classes = materialise(classes.select("digest", F.col("first.doc_id").alias("id"), F.col("first.text_key").alias("text_key")), "classes")
+    leaders = named.select(F.col("doc_id").alias("id"), "text_key", "n_shingles", "bands").join(classes.select("id", "text_key"), ["id", "text_key"])
+    banded = materialise(once(leaders.select("id", "n_shingles", F.explode("bands").alias("band")), "id", "band"), "bands")
     buckets = materialise(banded.groupBy("band").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "full-buckets")
-    members = materialise(banded.join(buckets, "band").select("band", "id", "members"), "buckets")
+    members = materialise(banded.join(buckets, "band").select("band", "id", "n_shingles", "members"), "buckets")
     release(banded, buckets)
 
     company = materialise(members.groupBy("id").agg(F.sum("members").alias("company")), "company")
@@ -274,15 +283,12 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
     wanted = classes.join(company, "id", "left_semi").select("id", "text_key")
     texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.xxhash64("text").alias("text_key"), "text").join(wanted, ["id", "text_key"])
-    repeated = named.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("id"))
-    repeated = materialise(repeated, "repeated-ids")
-    twice = not repeated.isEmpty()
-    texts = texts.dropDuplicates(["id", "text_key"]) if twice else texts
+    texts = once(texts, "id", "text_key")
     sets = materialise(texts.select("id", "text").mapInArrow(_sets, "id long, shingles array<long>"), "sets")
     first = materialise(confirmed(nearest, sets), "links")
-    links = first.unionByName(links_across(members.select("band", "id"), components(first), sets))
+    links = first.unionByName(links_across(members.select("band", "id", "n_shingles"), components(first), sets, **blocks))
     if twice:  # a document with several sets is in several classes
-        several = named.join(repeated.select(F.col("id").alias("_id")), F.col("doc_id") == F.col("_id"), "left_semi").join(classes.select("digest", "id"), "digest")
+        several = named.join(repeated, F.col("doc_id") == F.col("_id"), "left_semi").join(classes.select("digest", "id"), "digest")
         links = links.unionByName(several.select(F.col("id").alias("a"), F.col("doc_id").alias("b")).where("a <> b").distinct())
     reached = components(links)
     release(members, company, sets)

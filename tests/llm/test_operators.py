@@ -511,7 +511,8 @@ def groups(rows):
     return {i: (len(sets[i]), root(i)) for i in sets}
 
 
-def test_near_duplicates_match_brute_force(spark, texts):
+@pytest.mark.parametrize("blocks", [{}, {"block_rows": 4, "block_shingles": 900, "task_shingles": 3000}])
+def test_near_duplicates_match_brute_force(spark, texts, blocks):
     rng = random.Random(4)
     base = [f"w{rng.randint(0, 400)}" for _ in range(150)]
     rows = dict(texts)
@@ -522,7 +523,7 @@ def test_near_duplicates_match_brute_force(spark, texts):
         rows[10_000 + k] = " ".join(words)
     rows |= {20_000: None, 20_001: "", 20_002: " ", 20_003: "One two", 20_004: "one  two\n", 20_005: "a b c d e", 20_006: "A B C D E"}
     frame = spark.createDataFrame([(i, t, None, "a", 0) for i, t in rows.items()], SCHEMA)
-    found = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in op10_minhash.near_duplicates(frame).collect()}
+    found = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in op10_minhash.near_duplicates(frame, **blocks).collect()}
     assert found == groups(list(rows.items()))
 
 
