@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from rankfence.functions.cells import cuts_below
 from rankfence.functions.ranks import Fraction, qtiles
 from rankfence.operators.fences import quantile_fences, rank_bounds
 from rankfence.operators.grouped import grouped_fences
@@ -18,11 +19,8 @@ def upper_cuts(samples: DataFrame, parts: int) -> list:
 
 
 def part_of(value: Column, cuts: list) -> Column:
-    """Number of cuts below the value: part i holds the values over cut i - 1 up to and with cut i."""
-    out = F.lit(0)
-    for cut in cuts:
-        out = out + F.when(value > F.lit(cut), 1).otherwise(0)
-    return out.cast("int")
+    """Number of cuts below the value: part i holds the values over cut i - 1 up to and with cut i; any number of cuts up to MOST_CUTS."""
+    return cuts_below(value, cuts)
 
 
 def equi_depth_histogram(df: DataFrame, value: str, samples: DataFrame, buckets: int) -> DataFrame:

@@ -16,6 +16,10 @@ from rankfence.functions.ranks import Fraction
 from rankfence.operators.ir import prefix_weights
 
 
+#: Rounds of narrowing after which the method gives up; each should cut the interval to a share of it.
+MOST_ROUNDS = 64
+
+
 def _estimates(spark, found: list[tuple[Fraction, int, float]]) -> DataFrame:
     return spark.createDataFrame([(f.num, f.den, a, None if e is None else float(e)) for f, a, e in found], "num int, den int, alpha long, estimate double")
 
@@ -258,7 +262,7 @@ def narrowing_select(df: DataFrame, value: str, fraction: Fraction, memory_rows:
     if not n:
         return df.sparkSession.createDataFrame([], schema)
     alpha, low, high, passes = fraction.rank(n), None, None, 1
-    while True:
+    for _ in range(MOST_ROUNDS):
         part = rows
         if low is not None:
             part = part.where(F.col("v") >= F.lit(low))
@@ -290,6 +294,7 @@ def narrowing_select(df: DataFrame, value: str, fraction: Fraction, memory_rows:
                 low, high = part.where(F.col("v") > F.lit(low)).agg(F.min("v")).first()[0], new_high
         else:
             low, high = new_low, new_high
+    raise RuntimeError(f"the interval still holds more than {memory_rows} rows after {MOST_ROUNDS} rounds")
 
 
 def native_quantiles(df: DataFrame, value: str, fractions: list[Fraction], kind: str = "disc", accuracy: int = 10000) -> DataFrame:

@@ -2,23 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from rankfence.functions.cells import cell_of
 from rankfence.functions.ranks import Fraction
-from rankfence.operators.fences import quantile_fences
-from rankfence.operators.ir import normalised, prefix_weights
+from rankfence.operators.fences import FEW_FRACTIONS, as_of, quantile_fences
+from rankfence.operators.ir import ONE_TASK_ROWS, normalised, prefix_weights, written_count
 from rankfence.operators.sampling import sample_runs_arrow
-
-
-def _cell(value: Column, cuts: list, kind: T.DataType) -> Column:
-    """Number of the cell of a value: even between cut points, odd on one."""
-    out = F.lit(2 * len(cuts))
-    for i in range(len(cuts) - 1, -1, -1):
-        cut = F.lit(cuts[i]).cast(kind)
-        out = F.when(value < cut, F.lit(2 * i)).when(value == cut, F.lit(2 * i + 1)).otherwise(out)
-    return out
+from rankfence.session import materialise
 
 
 def candidates(df: DataFrame, value: str, bounds: list[tuple[object, object]]) -> DataFrame:
@@ -31,9 +24,9 @@ def candidates(df: DataFrame, value: str, bounds: list[tuple[object, object]]) -
     cuts = sorted({x for pair in bounds for x in pair})
     place = {x: 2 * i + 1 for i, x in enumerate(cuts)}
     inside = sorted({c for low, high in bounds for c in range(place[low], place[high] + 1)})
-    v = normalised(F.col(value), kind)
-    cells = df.where(F.col(value).isNotNull()).select(v.alias("v")).withColumn("cell", _cell(F.col("v"), cuts, kind))
-    return cells.groupBy("cell", F.when(F.col("cell").isin(inside), F.col("v")).alias("v")).agg(F.count(F.lit(1)).alias("cnt"))
+    rows = df.where(F.col(value).isNotNull()).select(normalised(F.col(value), kind).alias("v"))
+    cell, kept = cell_of(F.col("v"), cuts, inside)
+    return rows.groupBy(cell.cast("long").alias("cell"), F.when(kept, F.col("v")).alias("v")).agg(F.count(F.lit(1)).alias("cnt"))
 
 
 def exact_from_bounds(df: DataFrame, value: str, wanted: list[tuple[Fraction, int, object, object]]) -> DataFrame:
@@ -42,8 +35,13 @@ def exact_from_bounds(df: DataFrame, value: str, wanted: list[tuple[Fraction, in
     schema = T.StructType([T.StructField("num", T.IntegerType()), T.StructField("den", T.IntegerType()), T.StructField("alpha", T.LongType()), T.StructField("value", kind)])
     if not wanted:
         return spark.createDataFrame([], schema)
-    folded = candidates(df, value, [(low, high) for *_, low, high in wanted])
-    summed = prefix_weights(folded, ["cell", "v"], {"cnt": "cum"})
+    folded, count = written_count(candidates(df, value, [(low, high) for *_, low, high in wanted]), "candidates")
+    summed = prefix_weights(folded, ["cell", "v"], {"cnt": "cum"}, few=count <= ONE_TASK_ROWS)
+    if len(wanted) > FEW_FRACTIONS:
+        # The kept row that a rank falls in is the last with a kept value and fewer rows before it.
+        ranks = spark.createDataFrame([(f.num, f.den, alpha, alpha - 1) for f, alpha, *_ in wanted], "num int, den int, alpha long, x long")
+        held = materialise(summed.where("v is not null").select((F.col("cum") - F.col("cnt")).alias("before"), "v"), "held")
+        return as_of(ranks, held, ("v",), "before").select("num", "den", "alpha", F.col("v").alias("value"))
     row = summed.agg(*[F.min(F.when((F.col("cum") >= alpha) & F.col("v").isNotNull(), F.col("v"))).alias(f"e{i}") for i, (_, alpha, _, _) in enumerate(wanted)])
     entries = F.array(*[F.struct(F.lit(f.num).alias("num"), F.lit(f.den).alias("den"), F.lit(alpha).cast("long").alias("alpha"), F.col(f"e{i}").alias("value")) for i, (f, alpha, _, _) in enumerate(wanted)])
     return row.select(F.explode(entries).alias("e")).select("e.*")

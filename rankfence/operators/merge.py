@@ -4,10 +4,12 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from rankfence.session import materialise
+from rankfence.functions.cells import cuts_below
+from rankfence.operators.ir import written_count
+from rankfence.session import materialise, release
 
 
 def into_blocks(samples: DataFrame, p: int) -> DataFrame:
@@ -29,21 +31,20 @@ def splitters(local: DataFrame, p: int, s_prime: int) -> list:
     sized = local.withColumn("size", F.count(F.lit(1)).over(Window.partitionBy("block")))
     chosen = sized.where(F.expr(f"((pos + 1) * {each}) div size > (pos * {each}) div size")).select("v")
     found = sorted(r["v"] for r in chosen.collect())
-    return [found[(i * len(found)) // p - 1 if (i * len(found)) // p else 0] for i in range(1, p)] if found else []
+    return sorted({found[(i * len(found)) // p - 1 if (i * len(found)) // p else 0] for i in range(1, p)}) if found else []
 
 
-def _bucket(v: Column, cuts: list) -> Column:
-    """Number of cuts below the value; a value equal to a cut goes to the lower side."""
-    out = F.lit(0)
-    for cut in cuts:
-        out = out + F.when(v > F.lit(cut), 1).otherwise(0)
-    return out.cast("int")
+def merge_by_splitters(samples: DataFrame, p: int, s_prime: int, trace: list[int] | None = None) -> DataFrame:
+    """bucket, v, w: buckets ascend and each is sorted, one partition a bucket; no value straddles two buckets.
 
-
-def merge_by_splitters(samples: DataFrame, p: int, s_prime: int) -> DataFrame:
-    """bucket, v, w: buckets ascend and each is sorted, one partition a bucket; no value straddles two buckets."""
+    The rows that each round sends are added to `trace`.
+    """
     local = materialise(merge_local(into_blocks(samples, p)), "local-lists")
-    routed = local.select(_bucket(F.col("v"), splitters(local, p, s_prime)).alias("bucket"), "v", "w")
+    # A value equal to a cut goes to the lower side; cuts that fall together leave empty buckets.
+    cuts = splitters(local, p, s_prime)
+    routed = local.select(cuts_below(F.col("v"), cuts).alias("bucket"), "v", "w")
+    if trace is not None:
+        trace.append(local.count())
     return routed.repartitionById(p, F.col("bucket")).sortWithinPartitions("bucket", "v", "w")
 
 
@@ -60,11 +61,12 @@ def bitonic_schedule(p: int) -> list[tuple[int, int]]:
     return [(k, j) for k in range(1, p.bit_length()) for j in range(k - 1, -1, -1)]
 
 
-def merge_bitonic(samples: DataFrame, p: int) -> DataFrame:
+def merge_bitonic(samples: DataFrame, p: int, trace: list[int] | None = None) -> DataFrame:
     """block, pos, v, w in order over p equal blocks, padding stripped: the merge of p sorted lists by compare-split rounds.
 
     Every round is one shuffle that pairs blocks; a pair is merged and one block keeps the low half, the other
     the high half.  Blocks are padded to the size of the largest with rows without weight, which sort last.
+    The rows that each round sends are added to `trace`.
     """
     state = materialise(merge_local(into_blocks(samples, p)).withColumn("pad", F.lit(0)), "bitonic")
     size = state.groupBy("block").count().agg(F.max("count")).first()[0] or 0
@@ -89,7 +91,11 @@ def merge_bitonic(samples: DataFrame, p: int) -> DataFrame:
             return pa.table({"block": block, "pos": pos, "v": ordered.column("v"), "w": ordered.column("w"), "pad": ordered.column("pad")})
 
         pair = F.least(F.col("block"), F.col("block").bitwiseXOR(F.lit(1 << step)))
-        state = materialise(state.withColumn("pair", pair).groupBy("pair").applyInArrow(halves_of(halves), schema), "bitonic")
+        before = state
+        state, moved = written_count(state.withColumn("pair", pair).groupBy("pair").applyInArrow(halves_of(halves), schema), "bitonic")
+        release(before)
+        if trace is not None:
+            trace.append(moved)
     return state.where("pad = 0").select("block", "pos", "v", "w")
 
 

@@ -8,9 +8,9 @@ from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from rankfence.functions.ranks import qtiles
-from rankfence.operators.fences import fences, merge_global
-from rankfence.operators.ir import totals
-from rankfence.operators.merge import into_blocks, merge_local
+from rankfence.operators.fences import fences, merge_global, quantile_fences
+from rankfence.operators.ir import ONE_TASK_ROWS, totals
+from rankfence.operators.merge import into_blocks, merge_bitonic, merge_by_splitters, merge_local
 from rankfence.operators.sampling import sample_runs_arrow
 from rankfence.session import materialise
 
@@ -25,8 +25,16 @@ def _drain(df: DataFrame) -> None:
     df.write.format("noop").mode("overwrite").save()
 
 
+def _fenced(df: DataFrame, value: str, run_rows: int, samples_per_run: int, q: int = 10) -> None:
+    """The whole method, from the scan to the fences on the driver."""
+    quantile_fences(sample_runs_arrow(df, value, run_rows, samples_per_run), qtiles(q)).collect()
+
+
 def phase_profile(df: DataFrame, value: str, p: int, run_rows: int, samples_per_run: int, q: int = 10) -> DataFrame:
-    """p, rows, phase, seconds, fraction: scan, sampling (less the scan), local merge, global merge, fences."""
+    """p, rows, phase, seconds, fraction: scan, sampling (less the scan), local merge, global merge, fences.
+
+    Each phase's result is written inside its clock, so none pays for another.
+    """
     spark = df.sparkSession
     column = df.select(value)
     rows = column.count()
@@ -37,28 +45,29 @@ def phase_profile(df: DataFrame, value: str, p: int, run_rows: int, samples_per_
         held["samples"] = materialise(sample_runs_arrow(column, value, run_rows, samples_per_run), "samples")
 
     sampling = max(_seconds(sample) - scan, 0.0)
+    count = held["samples"].count()
     local = _seconds(lambda: _drain(merge_local(into_blocks(held["samples"], p))))
 
     def merge() -> None:
-        held["merged"] = merge_global(held["samples"])
+        held["merged"] = materialise(merge_global(held["samples"], few=count <= ONE_TASK_ROWS), "merged")
+        held["totals"] = totals(held["samples"])
 
     whole = _seconds(merge)
-    last = _seconds(lambda: fences(held["merged"], totals(held["samples"]), qtiles(q)).collect())
+    last = _seconds(lambda: fences(held["merged"], held["totals"], qtiles(q)).collect())
     phases = {"scan": scan, "sampling": sampling, "local_merge": local, "global_merge": whole, "fences": last}
     total = sum(phases.values())
     return spark.createDataFrame([(p, rows, k, s, s / total) for k, s in phases.items()], "p int, rows long, phase string, seconds double, fraction double")
 
 
 def io_share(df: DataFrame, value: str, run_rows: int, samples_per_run: int) -> float:
-    """Time of the scan alone over time of scan and sampling."""
+    """Time of the scan alone over time of the whole method."""
     column = df.select(value)
     scan = _seconds(lambda: _drain(column))
-    both = _seconds(lambda: _drain(sample_runs_arrow(column, value, run_rows, samples_per_run)))
-    return min(1.0, scan / both)
+    return min(1.0, scan / _seconds(lambda: _fenced(column, value, run_rows, samples_per_run)))
 
 
 def scale_report(kind: str, make, value: str, workers: list[int], rows: int, run_rows: int, samples_per_run: int, spark: SparkSession) -> DataFrame:
-    """kind, p, rows, seconds, ratio.
+    """kind, p, rows, seconds, ratio of the whole method, scan to fences.
 
     scale_up: rows for each worker fixed; size_up: workers fixed (the first), the sizes are rows times each
     number; speed_up: rows in all fixed.  make(rows, parts) gives the data, written before the clock starts.
@@ -70,7 +79,7 @@ def scale_report(kind: str, make, value: str, workers: list[int], rows: int, run
         size = rows if kind == "speed_up" else rows * w
         parts = workers[0] if kind == "size_up" else w
         data = materialise(make(size, parts), "scale")
-        seconds = _seconds(lambda data=data, parts=parts: _drain(sample_runs_arrow(data.coalesce(parts), value, run_rows, samples_per_run)))
+        seconds = _seconds(lambda data=data, parts=parts: _fenced(data.coalesce(parts), value, run_rows, samples_per_run))
         first = first or seconds
         out.append((kind, w, size, seconds, first / seconds if kind == "speed_up" else seconds / first))
     return spark.createDataFrame(out, "kind string, p int, rows long, seconds double, ratio double")
@@ -84,6 +93,16 @@ def passes(df: DataFrame, value: str, run_rows: int, stride: int) -> DataFrame:
     return df.sparkSession.createDataFrame([(df.count(), int(seen.get["rows_seen"]), kept.count())], "rows long, rows_seen long, rows_kept long")
 
 
+def merge_counts(samples: DataFrame, p: int, s_prime: int) -> DataFrame:
+    """method, rounds, rows_moved of the merges on p blocks, counted while they run (the bitonic one pads its blocks)."""
+    rows = []
+    for name, run in (("bitonic", lambda t: merge_bitonic(samples, p, t)), ("splitters", lambda t: merge_by_splitters(samples, p, s_prime, t))):
+        trace: list[int] = []
+        _drain(run(trace))
+        rows.append((name, len(trace), sum(trace)))
+    return samples.sparkSession.createDataFrame(rows, "method string, rounds int, rows_moved long")
+
+
 def merge_work(samples: int, p: int) -> dict[str, tuple[int, int]]:
     """Shuffle rounds and rows moved by each merge of `samples` rows on p blocks."""
     steps = (p.bit_length() - 1) * p.bit_length() // 2

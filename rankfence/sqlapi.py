@@ -15,6 +15,10 @@ from rankfence.session import ship_package
 from rankfence.streaming.fences import WindowSamples
 
 
+#: Values that the table function gathers before it samples them; a call of it is one row.
+BATCH = 4096
+
+
 @F.udtf(returnType="num int, den int, alpha long, lo double, hi double, n long")
 class FenceTable:
     """fence_table(TABLE(rows of v) PARTITION BY key, q, m, g): q-tile fences of each group, runs of m rows, every g-th kept."""
@@ -22,16 +26,24 @@ class FenceTable:
     def __init__(self) -> None:
         self.held: WindowSamples | None = None
         self.q = 0
+        self.rows: list[float] = []
 
     def eval(self, row, q: int, run_rows: int, stride: int):
         if self.held is None:
             self.held, self.q = WindowSamples(run_rows, stride), q
         value = row["v"]
         if value is not None:
-            self.held.add(np.array([float(value)]))
+            self.rows.append(value)
+            if len(self.rows) >= BATCH:
+                self.flush()
+
+    def flush(self) -> None:
+        self.held.add(np.array(self.rows, dtype=np.float64))
+        self.rows = []
 
     def terminate(self) -> Iterator[tuple]:
         if self.held is not None:
+            self.flush()
             yield from self.held.fences(qtiles(self.q))
 
 

@@ -81,7 +81,7 @@ def prices(spark, tiny):
 
 def test_forms_agree_on_equal_runs(spark, prices):
     kept = materialise(sample_runs_sql(runs_by_key(prices, "o_totalprice", "o_orderkey", 150), 30), "samples")
-    total, merged = totals(kept), merge_global(kept)
+    total, merged = totals(kept), merge_global(kept, tight=True)
     assert (total.n, total.runs, total.slack) == (1500, 10, 40)
     by_prefix = [tuple(r)[:6] for r in fences(merged, total, qtiles(10)).orderBy("num").collect()]
     by_index = [tuple(r) for r in fences_indexed(merged, 1500, 150, 30, 10, qtiles(10), total.vmin).orderBy("num").collect()]
