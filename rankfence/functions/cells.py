@@ -48,7 +48,9 @@ def cuts_below(value: Column, cuts: list) -> Column:
     def place(values: pd.Series) -> pd.Series:
         return pd.Series(_places(values, array)[0].astype(np.int32))
 
-    return F.when(value.isNull(), F.lit(0)).otherwise(place(value))
+    # The batches hold null rows too: a stand-in keeps whole numbers whole and text comparable.
+    filled = value if isinstance(cuts[0], (float, datetime.datetime)) else F.coalesce(value, F.lit(cuts[0]))
+    return F.when(value.isNull(), F.lit(0)).otherwise(place(filled))
 
 
 def cell_of(value: Column, cuts: list, inside: list[int]) -> tuple[Column, Column]:

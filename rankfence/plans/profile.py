@@ -7,7 +7,8 @@ import time
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
-from rankfence.functions.ranks import qtiles
+from rankfence.functions.ranks import Fraction, qtiles
+from rankfence.operators import baselines
 from rankfence.operators.fences import fences, merge_global, quantile_fences
 from rankfence.operators.ir import ONE_TASK_ROWS, totals
 from rankfence.operators.merge import into_blocks, merge_bitonic, merge_by_splitters, merge_local
@@ -93,6 +94,46 @@ def passes(df: DataFrame, value: str, run_rows: int, stride: int) -> DataFrame:
     return df.sparkSession.createDataFrame([(df.count(), int(seen.get["rows_seen"]), kept.count())], "rows long, rows_seen long, rows_kept long")
 
 
+def _watched(df: DataFrame, seen) -> DataFrame:
+    """The same rows, added to an accumulator as they are pulled."""
+
+    def run(batches):
+        for batch in batches:
+            seen.add(batch.num_rows)
+            yield batch
+
+    return df.mapInArrow(run, df.schema)
+
+
+def measured_traits(df: DataFrame, value: str, key: str, memory: int, fractions: list[Fraction]) -> DataFrame:
+    """method, passes, memory_rows, passes_ok, memory_ok: rows pulled from the base data over its rows, and rows or cells held, against the traits.
+
+    One-pass methods must pull every row once, the fixed grid without a known range twice, the others more
+    often; memory counts the samples, cells, or markers that reach the end, all rows for the exact in-memory method.
+    """
+    spark, n = df.sparkSession, df.where(F.col(value).isNotNull()).count()
+    run_rows = -(-n // 5)
+    points = max(1, memory // 5)
+    sampled = lambda rows: materialise(sample_runs_arrow(rows.coalesce(1), value, run_rows, samples_per_run=points), "samples")
+    methods = {
+        "run_fences": (lambda rows: sampled(rows).count(), "one", memory),
+        "adaptive_grid": (lambda rows: memory * len(baselines.adaptive_grid(rows.coalesce(1), value, memory, fractions).take(1)), "one", memory),
+        "random_sample": (lambda rows: memory * len(baselines.random_sample(rows, value, key, memory, 7, fractions).take(1)), "one", memory),
+        "fixed_grid": (lambda rows: memory * len(baselines.fixed_grid(rows, value, memory, fractions).take(1)), "more", memory),
+        "constant_markers": (lambda rows: 5 * len(baselines.marker_quantiles(rows.coalesce(1), value, fractions).collect()), "one", 5 * len(fractions)),
+        "recursive_partition": (lambda rows: baselines.partition_select(rows, value, fractions).count(), "more", len(fractions)),
+        "full_memory": (lambda rows: n * len(baselines.full_memory_quantile(rows, value, fractions).take(1)), "one", n),
+        "narrowing": (lambda rows: memory * baselines.narrowing_select(rows, value, fractions[len(fractions) // 2], memory, key).count(), "more", memory),
+    }
+    out = []
+    for name, (run, stated, most) in methods.items():
+        seen = spark.sparkContext.accumulator(0)
+        held = run(_watched(df, seen))
+        passes = seen.value / max(n, 1)
+        out.append((name, passes, held, passes == 1 if stated == "one" else passes > 1, held <= most))
+    return spark.createDataFrame(out, "method string, passes double, memory_rows long, passes_ok boolean, memory_ok boolean")
+
+
 def merge_counts(samples: DataFrame, p: int, s_prime: int) -> DataFrame:
     """method, rounds, rows_moved of the merges on p blocks, counted while they run (the bitonic one pads its blocks)."""
     rows = []

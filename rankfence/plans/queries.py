@@ -94,8 +94,9 @@ register(
   SELECT x.num::INT AS num, x.den::INT AS den, ((x.num * n + x.den - 1) // x.den)::BIGINT AS alpha, slack, least FROM (VALUES {o.DECILES}) x(num, den) CROSS JOIN tot
 )
 SELECT num, den, alpha, coalesce(max(v) FILTER (WHERE cum_before + tight + 1 <= alpha), any_value(least)) AS lo, min(v) FILTER (WHERE cum_w >= alpha) AS hi,
-       max(v) FILTER (WHERE cum_before + tight + 1 <= alpha) IS NULL AS lo_is_min, any_value(slack) AS max_rows_below, any_value(slack) - 1 AS max_rows_above
-FROM fr CROSS JOIN slacked GROUP BY num, den, alpha""",
+       max(v) FILTER (WHERE cum_before + tight + 1 <= alpha) IS NULL AS lo_is_min,
+       coalesce(arg_max(next_tight, v) FILTER (WHERE cum_before + tight + 1 <= alpha), arg_min(tight, v))::BIGINT AS max_rows_below, greatest(arg_min(tight, v) FILTER (WHERE cum_w >= alpha) - 1, 0)::BIGINT AS max_rows_above
+FROM fr CROSS JOIN (SELECT *, coalesce(lead(tight) OVER (ORDER BY v), 0) AS next_tight FROM slacked) GROUP BY num, den, alpha""",
 )
 
 
@@ -204,6 +205,40 @@ register("span_error_by_s", _by_samples(measures.span_error, TENTHS), _by_sample
 register("gap_error_by_s", _by_samples(lambda x: measures.gap_error(x, 10), TENTHS_AND_LAST), _by_samples_sql(o.gap(), DECILES_AND_LAST))
 register("shift_error_by_s", _by_samples(lambda x: measures.shift_error(x, 10), TENTHS_AND_LAST), _by_samples_sql(o.shift(), DECILES_AND_LAST))
 
+def _times(spark: SparkSession, d: str, k: int) -> DataFrame:
+    """The whole of lineitem k times over, copies a cent apart and in runs of their own."""
+    rows = load(spark, d, "lineitem").select("l_orderkey", "l_extendedprice")
+    last = rows.agg(F.max("l_orderkey")).first()[0] + 1
+    copies = rows.withColumn("_copy", F.explode(F.array(*map(F.lit, range(k)))))
+    return copies.select((F.col("l_orderkey") + F.col("_copy") * last).alias("l_orderkey"), (F.col("l_extendedprice") + F.col("_copy") / 100).alias("l_extendedprice"))
+
+
+def errors_by_three_sizes(spark: SparkSession, d: str) -> DataFrame:
+    """Worst open span, gap and shift for the table once, five and ten times over, the size of runs and samples fixed."""
+    parts = []
+    for k in (1, 5, 10):
+        rows = materialise(_times(spark, d, k), "times")
+        kept = materialise(sample_runs_sql(runs_by_key(rows, "l_extendedprice", "l_orderkey", 1500), stride=60), "samples")
+        found = fences(merge_global(kept), totals(kept), TENTHS_AND_LAST)
+        located = materialise(measures.positions(rows, "l_extendedprice", found, exact.exact_from_bounds(rows, "l_extendedprice", exact.enclosing(found))), "located")
+        spans = measures.span_error(located.where("num < 10")).agg(F.round(F.max("open_span"), 6).alias("worst_open_span"))
+        parts.append(spans.crossJoin(measures.gap_error(located, 10)).crossJoin(measures.shift_error(located, 10)).select(F.lit(k).alias("times"), "*"))
+    return _union(parts)
+
+
+def _times_sql(k: int) -> str:
+    return f"(SELECT l_orderkey + i * (SELECT max(l_orderkey) + 1 FROM lineitem) AS l_orderkey, l_extendedprice + i / 100::DOUBLE AS l_extendedprice FROM lineitem CROSS JOIN range({k}) t(i))"
+
+
+register(
+    "errors_by_three_sizes",
+    errors_by_three_sizes,
+    " UNION ALL ".join(
+        f"(WITH {o.base(UNEQUAL, source=_times_sql(k))}, {o.samples(UNEQUAL)}, {o.merged()}, {o.fences('', DECILES_AND_LAST)}, {o.located()} SELECT {k} AS times, * FROM (SELECT round(max(open_span), 6) AS worst_open_span FROM ({o.span()}) WHERE num < 10) CROSS JOIN ({o.gap()}) CROSS JOIN ({o.shift()}))"
+        for k in (1, 5, 10)
+    ),
+)
+
 _BY_SIZE = UNEQUAL.but(key="l_orderkey", run_rows=150, stride=10)
 
 
@@ -221,10 +256,15 @@ register(
 )
 
 
+#: Runs of the same column: by key, by key modulo, by digest of the key, by another column.
+_LAYOUTS = {"key": "o_orderkey div 1500", "modulo": "o_orderkey % 10", "digest": "cast(conv(substring(md5(cast(o_orderkey as string)), 1, 4), 16, 10) as long) % 10", "customer": "o_custkey % 10"}
+_LAYOUTS_SQL = {"key": "o_orderkey // 1500", "modulo": "o_orderkey % 10", "digest": "('0x' || substr(md5(o_orderkey::VARCHAR), 1, 4))::BIGINT % 10", "customer": "o_custkey % 10"}
+
+
 def order_sensitivity(spark: SparkSession, d: str) -> DataFrame:
     """Worst open span, gap and shift of the same column under four layouts of its runs, and their spread."""
     rows, out = load(spark, d, "orders"), []
-    for name, key in (("key", "o_orderkey div 1500"), ("modulo", "o_orderkey % 10"), ("hash", "pmod(xxhash64(o_orderkey), 10)"), ("customer", "o_custkey % 10")):
+    for name, key in _LAYOUTS.items():
         kept = materialise(sample_runs_sql(runs_by_key(rows, "o_totalprice", key), stride=15), "samples")
         found = fences(merge_global(kept), totals(kept), TENTHS_AND_LAST)
         located = materialise(measures.positions(rows, "o_totalprice", found, exact.exact_from_bounds(rows, "o_totalprice", exact.enclosing(found))), "located")
@@ -232,7 +272,19 @@ def order_sensitivity(spark: SparkSession, d: str) -> DataFrame:
     return measures.order_sensitivity(out, spark)
 
 
-register("order_sensitivity", order_sensitivity)
+_EVERY_15 = UNIFORM.but(points=None, stride=15)
+register(
+    "order_sensitivity",
+    order_sensitivity,
+    "SELECT "
+    + ", ".join(f"max({c}) - min({c}) AS {c}_spread" for c in ("span", "gap", "shift"))
+    + " FROM ("
+    + " UNION ALL ".join(
+        f"(WITH {o.base(_EVERY_15, run=key)}, {o.samples(_EVERY_15)}, {o.merged()}, {o.fences('', DECILES_AND_LAST)}, {o.located()} SELECT max(open_span) AS span, (SELECT gap FROM ({o.gap()})) AS gap, (SELECT shift FROM ({o.shift()})) AS shift FROM ({o.span()}) WHERE num < 10)"
+        for key in _LAYOUTS_SQL.values()
+    )
+    + ")",
+)
 
 # --- equal memory and rivals -------------------------------------------------------------------
 
@@ -272,6 +324,19 @@ def _point_sql(name: str, est: str) -> str:
   SELECT e.num, f.alpha, count(*) AS n, count(*) FILTER (WHERE v < e.estimate) AS lt, count(*) FILTER (WHERE v <= e.estimate) AS le FROM {est} e JOIN fences f USING (num) CROSS JOIN runs GROUP BY e.num, f.alpha)"""
 
 
+def equal_memory_rivals(spark: SparkSession, d: str) -> DataFrame:
+    """The rivals whose estimates depend on the layout, with the same 300 points: whether each decile keeps the distance of rank stated for it."""
+    rows = load(spark, d, "orders")
+    found = {
+        "adaptive_grid": (baselines.adaptive_grid(rows, "o_totalprice", _MEMORY, TENTHS), 5.0),
+        "constant_markers": (baselines.marker_quantiles(rows, "o_totalprice", TENTHS), 5.0),
+        "native_approx": (_native("approx")(rows, "o_totalprice"), 0.1),
+        "native_kll": (_native("kll")(rows, "o_totalprice"), 5.0),
+    }
+    return _union([_near(rows, "o_totalprice", e, percent).select(F.lit(name).alias("method"), "num", "near") for name, (e, percent) in found.items()])
+
+
+register("equal_memory_rivals", equal_memory_rivals, f"SELECT m.method, x.num::INT AS num, TRUE AS near FROM (VALUES {o.DECILES}) x(num, den) CROSS JOIN (VALUES ('adaptive_grid'), ('constant_markers'), ('native_approx'), ('native_kll')) m(method)")
 register(
     "equal_memory",
     equal_memory,
@@ -290,18 +355,37 @@ register(
     fixed_grid,
     f"(WITH {_grid_sql('orders', 'o_totalprice', _MEMORY, 0.0, 600000.0)} SELECT 'uniform' AS fixture, num, den, alpha, round(estimate, 6) AS estimate FROM grid_est) UNION ALL (WITH {_grid_sql('events', 'value', _MEMORY, 0.0, 1000.0)} SELECT 'skewed' AS fixture, num, den, alpha, round(estimate, 6) AS estimate FROM grid_est)",
 )
-register(
-    "adaptive_grid",
-    lambda s, d: _union([baselines.adaptive_grid(f.read(s, d), f.value, _MEMORY, TENTHS).select(F.lit(name).alias("fixture"), "*") for name, f in (("uniform", UNIFORM), ("skewed", SKEWED))]),
-)
-register(
-    "marker_quantiles",
-    lambda s, d: _union([baselines.marker_quantiles(f.read(s, d), f.value, TENTHS, f.key).select(F.lit(name).alias("fixture"), "*") for name, f in (("uniform", UNIFORM), ("skewed", SKEWED))]),
-)
-register(
-    "native_sketches",
-    lambda s, d: _union([baselines.native_quantiles(load(s, d, "orders"), "o_totalprice", TENTHS, kind).select(F.lit(kind).alias("kind"), "num", "den", F.col("value").cast("double").alias("value")) for kind in ("approx", "kll")]),
-)
+_RIVALS = {"uniform": UNIFORM, "skewed": SKEWED}
+
+
+def _near(rows: DataFrame, value: str, estimates: DataFrame, percent: float) -> DataFrame:
+    """num, den, alpha, near: whether each estimate's rank is within `percent` of the rows of the wanted one."""
+    n = rows.where(F.col(value).isNotNull()).count()
+    error = measures.point_error(rows, value, estimates, n)
+    return estimates.select("num", "den", "alpha").join(error, ["num", "den"]).select("num", "den", "alpha", (F.col("error") <= percent).alias("near"))
+
+
+def _rival(estimate: Callable[[DataFrame, str], DataFrame], percent: float) -> Query:
+    """An estimator that depends on the layout and has no bound: audited by the rank distance that it should keep here."""
+    return lambda s, d: _union([_near(f.read(s, d), f.value, estimate(f.read(s, d), f.value), percent).select(F.lit(name).alias("fixture"), "*") for name, f in _RIVALS.items()])
+
+
+_NEAR_SQL = " UNION ALL ".join(f"(WITH {o.base(f)} SELECT '{name}' AS fixture, x.num::INT AS num, x.den::INT AS den, ((x.num * n + x.den - 1) // x.den)::BIGINT AS alpha, TRUE AS near FROM (SELECT count(*) AS n FROM runs) CROSS JOIN (VALUES {o.DECILES}) x(num, den))" for name, f in _RIVALS.items())
+
+
+def _native(kind: str) -> Callable[[DataFrame, str], DataFrame]:
+    def estimate(rows: DataFrame, value: str) -> DataFrame:
+        n = rows.where(F.col(value).isNotNull()).count()
+        ranks = rows.sparkSession.createDataFrame([(f.num, f.den, f.rank(n)) for f in TENTHS], "num int, den int, alpha long")
+        return baselines.native_quantiles(rows, value, TENTHS, kind).join(ranks, ["num", "den"]).select("num", "den", "alpha", F.col("value").cast("double").alias("estimate"))
+
+    return estimate
+
+
+register("adaptive_grid", _rival(lambda rows, v: baselines.adaptive_grid(rows, v, _MEMORY, TENTHS), 5.0), _NEAR_SQL)
+register("marker_quantiles", _rival(lambda rows, v: baselines.marker_quantiles(rows, v, TENTHS), 5.0), _NEAR_SQL)
+register("native_approx", _rival(_native("approx"), 0.1), _NEAR_SQL)
+register("native_kll", _rival(_native("kll"), 5.0), _NEAR_SQL)
 
 
 def _exact_sql(table: str, value: str, fractions: str = o.DECILES, columns: str = "num, den, alpha, value") -> str:
@@ -324,22 +408,24 @@ register("method_traits", lambda s, d: method_traits(s), "SELECT * FROM (VALUES
 # --- ranks, exact values, increments -----------------------------------------------------------
 
 
-def _probes(spark: SparkSession, d: str) -> DataFrame:
-    return load(spark, d, "orders").where("o_orderkey % 500 = 0").select(F.col("o_totalprice").alias("x"), F.col("o_orderkey").alias("id"))
+#: Values that need not be elements, over the whole range and beyond it.
+_GRID_PROBES = [i * 2500.0 - 5000.0 for i in range(210)]
 
 
 def rank_bounds_values(spark: SparkSession, d: str) -> DataFrame:
+    """Rank bounds of values on an even grid, from the samples alone."""
     kept = materialise(UNIFORM.samples(spark, d), "samples")
-    return rank_bounds(_probes(spark, d), merge_global(kept), totals(kept)).select("id", "x", "le_low", "le_high", "lt_low", "lt_high")
+    probes = spark.createDataFrame([(i, x) for i, x in enumerate(_GRID_PROBES)], "id long, x double")
+    return rank_bounds(probes, merge_global(kept), totals(kept)).select("id", "x", "le_low", "le_high", "lt_low", "lt_high")
 
 
 register(
     "rank_bounds_values",
     rank_bounds_values,
-    f"""WITH {o.base(UNIFORM)}, {o.samples(UNIFORM)}, {o.merged()}
-SELECT p.o_orderkey AS id, p.o_totalprice AS x, coalesce(sum(w) FILTER (WHERE v <= p.o_totalprice), 0)::BIGINT AS le_low, least(coalesce(sum(w) FILTER (WHERE v <= p.o_totalprice), 0) + any_value(slack), any_value(n))::BIGINT AS le_high,
-       coalesce(sum(w) FILTER (WHERE v < p.o_totalprice), 0)::BIGINT AS lt_low, least(coalesce(sum(w) FILTER (WHERE v < p.o_totalprice), 0) + any_value(slack), any_value(n))::BIGINT AS lt_high
-FROM orders p CROSS JOIN merged CROSS JOIN tot WHERE p.o_orderkey % 500 = 0 GROUP BY p.o_orderkey, p.o_totalprice""",
+    f"""WITH {o.base(UNIFORM)}, {o.samples(UNIFORM)}, {o.merged()}, p AS (SELECT i AS id, i * 2500.0::DOUBLE - 5000 AS x FROM range({len(_GRID_PROBES)}) t(i))
+SELECT id, x, coalesce(sum(w) FILTER (WHERE v <= x), 0)::BIGINT AS le_low, least(coalesce(sum(w) FILTER (WHERE v <= x), 0) + any_value(slack), any_value(n))::BIGINT AS le_high,
+       coalesce(sum(w) FILTER (WHERE v < x), 0)::BIGINT AS lt_low, least(coalesce(sum(w) FILTER (WHERE v < x), 0) + any_value(slack), any_value(n))::BIGINT AS lt_high
+FROM p CROSS JOIN merged CROSS JOIN tot GROUP BY id, x""",
 )
 
 
@@ -354,7 +440,7 @@ def rank_bounds_hold(spark: SparkSession, d: str) -> DataFrame:
 register(
     "rank_bounds_hold",
     rank_bounds_hold,
-    "SELECT p.o_orderkey AS id, count(*) FILTER (WHERE r.o_totalprice <= p.o_totalprice) AS x_le, count(*) FILTER (WHERE r.o_totalprice < p.o_totalprice) AS x_lt, TRUE AS holds FROM orders p CROSS JOIN orders r WHERE p.o_orderkey % 500 = 0 GROUP BY p.o_orderkey",
+    f"SELECT i AS id, count(*) FILTER (WHERE o_totalprice <= i * 2500.0::DOUBLE - 5000) AS x_le, count(*) FILTER (WHERE o_totalprice < i * 2500.0::DOUBLE - 5000) AS x_lt, TRUE AS holds FROM range({len(_GRID_PROBES)}) t(i) CROSS JOIN orders GROUP BY i",
 )
 
 
@@ -559,11 +645,6 @@ SELECT coalesce(l_quantity_part, -1) AS l_quantity_part, coalesce(l_discount_par
 )
 register(
     "embedding_dim_fences",
-    lambda s, d: apps.vector_cuts(load(s, d, "embeddings"), 8, qtiles(4), "vec_id div 50", 5),
-    _grouped_sql("(SELECT vec_id, unnest(range(8))::INT AS dim, unnest(embedding[1:8])::DOUBLE AS v FROM embeddings)", "v", "vec_id", 50, 5, ("dim",)),
-)
-register(
-    "embedding_every_dim_fences",
     lambda s, d: apps.vector_cuts(load(s, d, "embeddings"), None, qtiles(4), "vec_id div 50", 5),
     _grouped_sql("(SELECT vec_id, unnest(range(len(embedding)))::INT AS dim, unnest(embedding)::DOUBLE AS v FROM embeddings)", "v", "vec_id", 50, 5, ("dim",)),
 )
@@ -734,7 +815,20 @@ def isoefficiency_table(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "merge string, p int, log2_rows double")
 
 
-register("isoefficiency_table", isoefficiency_table)
+_ISO = f"""{_MACHINE.delta} * exp2(x) * 10 / (p * ({_MACHINE.delta} * exp2(x) / p * 10 + CASE WHEN kind = 'bitonic'
+  THEN {_MACHINE.delta} * exp2(x) / (p * 131072) * 1024 * (1 + log2(p)) * log2(p) + (1 + log2(p)) * log2(p) * ({_MACHINE.tau} + {_MACHINE.mu} * exp2(x) / (p * 131072) * 1024)
+  ELSE {_MACHINE.delta} * (p * p + (p - 1) * log2(greatest(exp2(x) / (p * 131072) * 1024, 2)) + 1.5 * exp2(x) / (p * 131072) * 1024 * log2(p))
+       + (1 + log2(p)) * log2(p) * ({_MACHINE.tau} + {_MACHINE.mu} * p * p) + 2 * ({_MACHINE.tau} * p + {_MACHINE.mu} * 1.5 * exp2(x) / (p * 131072) * 1024) END))""".replace("exp2(x)", "pow(2::DOUBLE, x)")
+register(
+    "isoefficiency_table",
+    isoefficiency_table,
+    f"""WITH RECURSIVE halves AS (
+  SELECT kind, p::DOUBLE AS p, 0 AS step, 0::DOUBLE AS lo, 59.7::DOUBLE AS hi FROM (VALUES ('bitonic'), ('splitters')) k(kind) CROSS JOIN (VALUES (2), (4), (8), (16), (64), (256)) t(p)
+  UNION ALL
+  SELECT kind, p, step + 1, CASE WHEN e < 0.8 THEN x ELSE lo END, CASE WHEN e < 0.8 THEN hi ELSE x END FROM (SELECT *, {_ISO} AS e FROM (SELECT *, (lo + hi) / 2 AS x FROM halves WHERE step < 70))
+), found AS (SELECT *, hi AS x FROM halves WHERE step = 70)
+SELECT kind AS "merge", p::INT AS p, CASE WHEN {_ISO} >= 0.79 AND hi < 59.69 THEN round(hi, 4) END AS log2_rows FROM found""",
+)
 _PLANS = [(10**6, 2 * 10**5, 10, 0.001), (10**9, 10**7, 100, 0.0005), (10**12, 10**8, 1000, 0.0001)]
 
 
@@ -801,3 +895,53 @@ def merge_bitonic(spark: SparkSession, d: str) -> DataFrame:
 
 
 register("merge_bitonic", merge_bitonic, f"WITH {o.base(SKEWED)}, {o.samples(SKEWED)} SELECT row_number() OVER (ORDER BY v, w) - 1 AS place, v, w FROM samples")
+
+
+# --- the one-pass path over the tables as they lie ---------------------------------------------
+
+_ONE_PASS = {"orders": ("orders", "o_totalprice"), "lineitem": ("lineitem", "l_extendedprice"), "events": ("events", "value"), "ties": ("lineitem", "l_quantity")}
+
+
+def one_pass_fences(spark: SparkSession, d: str) -> DataFrame:
+    """Fences by sampling inside the scan's tasks, nothing shuffled: the exact deciles, whether the fences enclose them and keep their limits.
+
+    Runs follow the files, so the fences vary with the layout; what they promise does not.
+    """
+    parts = []
+    for name, (table, value) in _ONE_PASS.items():
+        rows = load(spark, d, table)
+        found = materialise(apps.fence_report(rows, value, TENTHS, 2048, 16), "fences")
+        located = measures.positions(rows, value, found, exact.exact_from_bounds(rows, value, exact.enclosing(found)))
+        limits = located.join(found.select("num", "den", "max_rows_below", "max_rows_above"), ["num", "den"])
+        kept = (F.col("rows_below") <= F.col("max_rows_below")) & (F.col("rows_above") <= F.col("max_rows_above"))
+        parts.append(limits.select(F.lit(name).alias("fixture"), "num", F.col("value").cast("double").alias("value"), ((F.col("lo") <= F.col("value")) & (F.col("value") <= F.col("hi"))).alias("encloses"), kept.alias("limits")))
+    return _union(parts)
+
+
+register("one_pass_fences", one_pass_fences, " UNION ALL ".join(f"SELECT '{name}' AS fixture, num, value::DOUBLE AS value, TRUE AS encloses, TRUE AS limits FROM ({_exact_sql(table, value)})" for name, (table, value) in _ONE_PASS.items()))
+register("one_pass_exact", lambda s, d: exact.exact_quantiles(load(s, d, "lineitem"), "l_extendedprice", TENTHS, run_rows=4096, stride=16), _exact_sql("lineitem", "l_extendedprice"))
+
+_PERMILLE = ", ".join(f"({i}, 1000)" for i in range(1, 1000))
+register("fences_of_thousandths", lambda s, d: quantile_fences(UNIFORM.samples(s, d), qtiles(1000)), f"WITH {o.chain(UNIFORM, fractions=_PERMILLE)} SELECT * FROM fences")
+register("exact_thousandths", lambda s, d: exact.exact_quantiles(load(s, d, "lineitem"), "l_extendedprice", qtiles(1000), UNEQUAL.samples(s, d)), _exact_sql("lineitem", "l_extendedprice", _PERMILLE))
+
+
+def merge_counts(spark: SparkSession, d: str) -> DataFrame:
+    """Rounds of both merges on four blocks, and whether the rows they moved are those that the rule says; counted as they run."""
+    kept = materialise(SKEWED.samples(spark, d), "samples")
+    largest = kept.groupBy((F.col("run") % 4).alias("block")).count().agg(F.max("count")).first()[0]
+    found = profile.merge_counts(kept, 4, 64)
+    expected = F.when(F.col("method") == "bitonic", F.col("rounds") * 4 * largest).otherwise(F.lit(kept.count()))
+    return found.select("method", "rounds", (F.col("rows_moved") == expected).alias("as_ruled"))
+
+
+register("merge_counts", merge_counts, "SELECT * FROM (VALUES ('bitonic', 3, TRUE), ('splitters', 1, TRUE)) t(method, rounds, as_ruled)")
+
+
+def method_traits_measured(spark: SparkSession, d: str) -> DataFrame:
+    """Passes over the prices that each method makes, as counted rows over the rows there are, against what its trait says."""
+    rows = load(spark, d, "orders").select("o_totalprice", "o_orderkey")
+    return profile.measured_traits(rows, "o_totalprice", "o_orderkey", _MEMORY, TENTHS).select("method", "passes_ok", "memory_ok")
+
+
+register("method_traits_measured", method_traits_measured, "SELECT m AS method, TRUE AS passes_ok, TRUE AS memory_ok FROM (VALUES " + ", ".join(f"('{t[0]}')" for t in TRAITS) + ") t(m)")

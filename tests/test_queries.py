@@ -8,11 +8,6 @@ import pytest
 from rankfence.plans.queries import ORACLE, QUERIES
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-#: The slower ones are compared by the driver; the same operators have tests of their own.
-SKIPPED = {"lemma_audit", "enclosure_all", "span_error_by_s", "gap_error_by_s", "shift_error_by_s", "order_sensitivity", "sample_runs_arrow_audit"}
-COMPARED = [n for n in ORACLE if n not in SKIPPED]
-
-
 @pytest.fixture(scope="module")
 def duck(tiny):
     connection = duckdb.connect()
@@ -27,7 +22,7 @@ def cell(value):
     return repr(float(value)) if isinstance(value, (int, float)) and not isinstance(value, bool) else str(value)
 
 
-@pytest.mark.parametrize("name", COMPARED)
+@pytest.mark.parametrize("name", sorted(ORACLE))
 def test_query_equals_sql(spark, duck, tiny, name):
     ours = QUERIES[name](spark, tiny).toPandas()
     theirs = duck.sql(ORACLE[name]).df()
@@ -43,7 +38,7 @@ def test_every_oracle_has_a_query():
 
 def test_fences_of_every_component(spark, tiny):
     size = spark.read.parquet(f"{tiny}/embeddings.parquet").selectExpr("max(size(embedding))").first()[0]
-    assert {r["dim"] for r in QUERIES["embedding_every_dim_fences"](spark, tiny).select("dim").distinct().collect()} == set(range(size))
+    assert {r["dim"] for r in QUERIES["embedding_dim_fences"](spark, tiny).select("dim").distinct().collect()} == set(range(size))
 
 
 @pytest.mark.parametrize("name", ["rank_bounds_every_value", "rank_bounds_every_hold"])
