@@ -31,6 +31,13 @@ def _fenced(df: DataFrame, value: str, run_rows: int, samples_per_run: int, q: i
     quantile_fences(sample_runs_arrow(df, value, run_rows, samples_per_run), qtiles(q)).collect()
 
 
+def warm_up(spark: SparkSession) -> None:
+    """Start the workers and compile the plans once, so that the first measurement does not pay for it."""
+    rows = materialise(spark.range(0, 100_000, 1, 8).withColumnRenamed("id", "v"), "warm-up")
+    for _ in range(2):
+        _fenced(rows, "v", 4096, 64)
+
+
 def phase_profile(df: DataFrame, value: str, p: int, run_rows: int, samples_per_run: int, q: int = 10) -> DataFrame:
     """p, rows, phase, seconds, fraction: scan, sampling (less the scan), local merge, global merge, fences.
 

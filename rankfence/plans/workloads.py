@@ -1,11 +1,12 @@
-"""The experiments on generated keys, some below their published sizes: python -m rankfence.plans.workloads NAME [rows].
+"""The experiments on generated keys at their published sizes: python -m rankfence.plans.workloads NAME [rows].
 
 accuracy: errors for three sample sizes; sizes: errors for growing data; memory: rivals with 3,000 points;
-parallel: errors on eight workers; merges: times of the merge methods; phases, scale_up, size_up, speed_up:
-measured times; layouts: skew, ties and sorted arrival.
+parallel: errors on eight workers, up to 32M keys; merges: times of the merge methods, lists of 1K to 128K;
+io: share of input; phases, scale_up, size_up, speed_up: measured times of the whole method; layouts: skew, ties
+and sorted arrival.
 
-Left out by default, for one machine: parallel stops at 8M keys (published up to 32M), merges takes lists of 1K
-and 8K (published 1K to 128K in eight steps), phases and the scale runs stop at 4 workers (published up to 16).
+A worker is a task, and as many run at once as the machine has cores: workers beyond them (16 were published)
+say nothing about time here, so the timed experiments stop at 8; `merges` has 16 logical workers too.
 """
 
 from __future__ import annotations
@@ -16,6 +17,7 @@ import time
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rankfence.functions import costmodel
 from rankfence.functions.ranks import qtiles
 from rankfence.operators import baselines, exact, measures, merge
 from rankfence.operators.fences import fences, merge_global
@@ -83,14 +85,14 @@ def memory(spark: SparkSession, n: int = 10**6) -> DataFrame:
 
 
 def parallel(spark: SparkSession, n: int = 10**6, workers: int = 8) -> DataFrame:
-    """Errors on eight workers with runs of 128K and 1K samples, n / 2 to 8 n keys in all; short runs where a worker has less."""
-    return spark.createDataFrame([_row(f"n={size}", errors(keys(spark, "uniform", size, workers), 1 << 17, 1000)) for size in (n // 2, n, 2 * n, 4 * n, 8 * n)], _ERRORS)
+    """Errors on eight workers with runs of 128K and 1K samples, n / 2 to 32 n keys in all; short runs where a worker has less."""
+    return spark.createDataFrame([_row(f"n={size}", errors(keys(spark, "uniform", size, workers), 1 << 17, 1000)) for size in (n // 2, *(n << k for k in range(6)))], _ERRORS)
 
 
-def merges(spark: SparkSession, n: int = 8192) -> DataFrame:
-    """Seconds of both merges of sorted lists of 1,024 to n elements on 2, 4 and 8 logical workers."""
+def merges(spark: SparkSession, n: int = 1 << 17) -> DataFrame:
+    """Seconds of both merges of sorted lists of 1,024 to n elements, doubling, on 2 to 16 logical workers, and what the cost model says."""
     rows = []
-    for p in (2, 4, 8):
+    for p in (2, 4, 8, 16):
         size = 1024
         while size <= n:
             drawn = gen_uniform(spark, p * size, seed=p, parts=p)
@@ -98,23 +100,30 @@ def merges(spark: SparkSession, n: int = 8192) -> DataFrame:
             for name, run in (("bitonic", lambda lists=lists, p=p: merge.merge_bitonic(lists, p)), ("splitters", lambda lists=lists, p=p: merge.merge_by_splitters(lists, p, p * p))):
                 began = time.perf_counter()
                 run().write.format("noop").mode("overwrite").save()
-                rows.append((p, size, name, time.perf_counter() - began))
-            size *= 8
-    return spark.createDataFrame(rows, "p int, list_rows int, method string, seconds double")
+                model = costmodel.bitonic_cost(costmodel.Machine(), size * p, p, 1, 1) if name == "bitonic" else costmodel.splitter_cost(costmodel.Machine(), size * p, p, 1, 1, p * p)
+                rows.append((p, size, name, round(time.perf_counter() - began, 3), model["merge"]))
+            size *= 2
+    return spark.createDataFrame(rows, "p int, list_rows int, method string, seconds double, modelled double")
+
+
+def io(spark: SparkSession, n: int = 4 * 10**6) -> DataFrame:
+    """Share of input in the whole method, n / 8 to n keys for each of 1 to 8 workers."""
+    rows = [(p, size, profile.io_share(keys(spark, "uniform", size * p, p), "v", 1 << 17, 1024)) for size in (n // 8, n // 4, n // 2, n) for p in (1, 2, 4, 8)]
+    return spark.createDataFrame(rows, "p int, rows_each long, io_share double")
 
 
 def phases(spark: SparkSession, n: int = 4 * 10**6) -> DataFrame:
-    """Shares of the phases, n keys for each of 1, 2 and 4 workers; the scan's share is the share of input."""
+    """Shares of the phases, n keys for each of 1, 2, 4 and 8 workers; the scan's share is the share of input."""
     out = None
-    for p in (1, 2, 4):
+    for p in (1, 2, 4, 8):
         part = profile.phase_profile(keys(spark, "uniform", n * p, p), "v", p, 1 << 17, 1024)
         out = part if out is None else out.unionByName(part)
     return out
 
 
 def _scale(kind: str):
-    def run(spark: SparkSession, n: int = 10**6) -> DataFrame:
-        return profile.scale_report(kind, lambda size, parts: gen_uniform(spark, size, parts=parts).select("v"), "v", [1, 2, 4], n, 1 << 17, 1024, spark)
+    def run(spark: SparkSession, n: int = 4 * 10**6) -> DataFrame:
+        return profile.scale_report(kind, lambda size, parts: gen_uniform(spark, size, parts=parts).select("v"), "v", [1, 2, 4, 8], n, 1 << 17, 1024, spark)
 
     return run
 
@@ -131,14 +140,18 @@ def layouts(spark: SparkSession, n: int = 10**6) -> DataFrame:
     return spark.createDataFrame([_row(name, errors(df, RUN_ROWS, 1000)) for name, df in shapes.items()], _ERRORS)
 
 
-WORKLOADS = {"accuracy": accuracy, "sizes": sizes, "memory": memory, "parallel": parallel, "merges": merges, "phases": phases, "scale_up": _scale("scale_up"), "size_up": _scale("size_up"), "speed_up": _scale("speed_up"), "layouts": layouts}
+WORKLOADS = {"accuracy": accuracy, "sizes": sizes, "memory": memory, "parallel": parallel, "merges": merges, "io": io, "phases": phases, "scale_up": _scale("scale_up"), "size_up": _scale("size_up"), "speed_up": _scale("speed_up"), "layouts": layouts}
 
 
 def main(args: list[str]) -> None:
-    spark = SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "6g").config("spark.ui.enabled", "false").getOrCreate()
+    """Run the named experiment; with `all`, every one."""
+    spark = SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "6g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     ship_package(spark)
-    WORKLOADS[args[0]](spark, *map(int, args[1:])).show(200, truncate=False)
+    profile.warm_up(spark)
+    for name in WORKLOADS if args[0] == "all" else args[:1]:
+        print(name, flush=True)
+        WORKLOADS[name](spark, *map(int, args[1:])).show(200, truncate=False)
 
 
 if __name__ == "__main__":
