@@ -6,11 +6,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, SparkSession
 
 from rankfence.session import materialise, release
 
-__all__ = ["ASCII_LOWER", "IS_SPACE", "WORD_PATTERN", "chunks_by_bytes", "joined", "materialise", "mix64", "prefix_hash", "read_table", "release", "short_pieces", "span_hash", "text_bytes", "word_spans"]
+__all__ = ["ASCII_LOWER", "IS_SPACE", "WORD_PATTERN", "chunks_by_bytes", "joined", "materialise", "mix64", "prefix_hash", "read_table", "release", "rows_by_bytes", "short_pieces", "span_hash", "text_bytes", "word_spans"]
 
 #: The white space of the contracts, space and U+0009 to U+000D.
 WHITESPACE_BYTES = (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)
@@ -95,6 +96,17 @@ def text_bytes(column: pa.Array) -> list[bytes]:
     return [x or b"" for x in column.cast(pa.binary()).to_pylist()]
 
 
+def rows_by_bytes(column: pa.Array, limit: int) -> Iterator[tuple[int, int]]:
+    """Row ranges [a, b) of about `limit` bytes of a text column each, so that only a range is turned into Python objects; a longer text stands alone."""
+    sizes = pa.compute.fill_null(pa.compute.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    before = np.r_[0, np.cumsum(sizes)]
+    a = 0
+    while a < len(sizes):
+        b = max(a + 1, int(np.searchsorted(before, before[a] + limit, side="right")) - 1)
+        yield a, b
+        a = b
+
+
 def chunks_by_bytes(texts: list[bytes], limit: int = 1 << 20) -> Iterator[tuple[int, int]]:
     """Row ranges [a, b) of about `limit` bytes each; a longer text stands alone."""
     a = total = 0

@@ -22,13 +22,15 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from rankfence.llm.common import chunks_by_bytes
+from rankfence.llm.common import rows_by_bytes
 from rankfence.llm.op01_suffix import suffix_array
 
 #: Fixed value: the mark that stands for a blank in pieces.
 BLANK = "▁"
 #: Units remembered by a worker before it starts afresh.
-MEMORY_UNITS = 800_000
+MEMORY_UNITS = 400_000
+#: Bytes of text that a task encodes at a time, about.
+CHUNK_BYTES = 3 << 20
 #: A unit of more characters takes its merges from a queue instead of in step with the others.
 LONG_UNIT = 96
 #: Bytes of the longest piece that an edge's key can hold.
@@ -435,13 +437,13 @@ def encode_documents(docs: DataFrame, vocabulary: Vocabulary, keep: tuple[str, .
         known = shared.value
         table = known.prepared()["table"]
         for batch in batches:
-            texts = [t or "" for t in batch.column(1).to_pylist()]
-            for a, b in chunks_by_bytes([t.encode() for t in texts], 6 << 20):
-                ids, bounds = encode(texts[a:b], known)
+            for a, b in rows_by_bytes(batch.column(1), CHUNK_BYTES):
+                texts = [t or "" for t in batch.column(1)[a:b].to_pylist()]
+                ids, bounds = encode(texts, known)
                 back = []
-                for i in range(b - a):
+                for i, text in enumerate(texts):
                     raw = b"".join([table[x] for x in ids[bounds[i] : bounds[i + 1]].tolist()])
-                    back.append(raw[1 if known.dummy_prefix else 0 :] == texts[a + i].encode())
+                    back.append(raw[1 if known.dummy_prefix else 0 :] == text.encode())
                 lists = pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(ids, pa.int32()))
                 kept = [batch.column(k)[a:b] for k in range(2, batch.num_columns)]
                 yield pa.RecordBatch.from_arrays([batch.column(0)[a:b], pa.array(np.diff(bounds), pa.int64()), lists, pa.array(back, pa.bool_()), *kept], names=["doc_id", "n_tokens", "ids", "round_trip", *batch.schema.names[2:]])

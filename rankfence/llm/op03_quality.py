@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankfence.llm.common import IS_SPACE, chunks_by_bytes, joined, mix64, prefix_hash, short_pieces, span_hash, text_bytes, word_spans
+from rankfence.llm.common import IS_SPACE, chunks_by_bytes, joined, mix64, prefix_hash, rows_by_bytes, short_pieces, span_hash, text_bytes, word_spans
 from rankfence.llm.labelled import Sample, labelled_sample, remainder
 
 #: Bounds of the training sample: texts of either label, and bytes in all.
@@ -167,8 +167,8 @@ def score(docs: DataFrame, model: QualityModel, threshold: float = THRESHOLD, ke
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = text_bytes(batch.column(batch.schema.get_field_index("text")))
-            scores = [shared.value.score(texts[a:b]) for a, b in chunks_by_bytes(texts)]
+            column = batch.column(batch.schema.get_field_index("text"))
+            scores = [shared.value.score(text_bytes(column[a:b])) for a, b in rows_by_bytes(column, 1 << 20)]
             kept = [i for i, name in enumerate(batch.schema.names) if name != "text" or "text" in keep]
             yield pa.RecordBatch.from_arrays([*[batch.column(i) for i in kept], pa.array(np.concatenate(scores) if scores else np.zeros(0))], names=[*[batch.schema.names[i] for i in kept], "score"])
 

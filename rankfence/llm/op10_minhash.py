@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankfence.llm.common import ASCII_LOWER, chunks_by_bytes, joined, materialise, mix64, prefix_hash, release, short_pieces, span_hash, text_bytes, word_spans
+from rankfence.llm.common import ASCII_LOWER, chunks_by_bytes, joined, materialise, mix64, prefix_hash, release, rows_by_bytes, short_pieces, span_hash, text_bytes, word_spans
 from rankfence.llm.components import components
 
 WORDS = 5
@@ -26,6 +26,8 @@ SIMILARITY = 75
 #: 32 bands of 4 coordinates: a pair at 0.75 is missed with probability 5e-6.
 BANDS, ROWS = 32, 4
 RING_BITS = 20
+#: Bytes of text that a task turns into sets at a time, about.
+CHUNK_BYTES = 2 << 20
 #: Documents in a block of a bucket, and their shingles; shingles that a task compares, about (8 bytes each).
 BLOCK_ROWS = 512
 BLOCK_SHINGLES = 1 << 17
@@ -105,9 +107,8 @@ def band_keys(signatures: np.ndarray) -> np.ndarray:
 
 def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        texts = text_bytes(batch.column(2))
-        for a, b in chunks_by_bytes(texts, 4 << 20):
-            sets = shingle_sets(texts[a:b])
+        for a, b in rows_by_bytes(batch.column(2), CHUNK_BYTES):
+            sets = shingle_sets(text_bytes(batch.column(2)[a:b]))
             full = [i for i, s in enumerate(sets) if len(s)]
             keys = band_keys(np.stack([signature(sets[i]) for i in full])) if full else np.zeros((0, BANDS), dtype=np.int64)
             bands: list = [None] * len(sets)
@@ -122,9 +123,8 @@ def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        texts = text_bytes(batch.column(1))
-        for a, b in chunks_by_bytes(texts, 4 << 20):
-            sets = shingle_sets(texts[a:b])
+        for a, b in rows_by_bytes(batch.column(1), CHUNK_BYTES):
+            sets = shingle_sets(text_bytes(batch.column(1)[a:b]))
             yield pa.RecordBatch.from_arrays([batch.column(0)[a:b], pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["id", "shingles"])
 
 
@@ -282,7 +282,7 @@ def near_duplicates(docs: DataFrame, **blocks: int) -> DataFrame:
     nearest = stars.groupBy("id").agg(F.max(F.struct("shared", "weight", (-F.col("head")).alias("minus"))).alias("best")).select((-F.col("best.minus")).alias("a"), F.col("id").alias("b"))
 
     wanted = classes.join(company, "id", "left_semi").select("id", "text_key")
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.xxhash64("text").alias("text_key"), "text").join(wanted, ["id", "text_key"])
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.xxhash64("text").alias("text_key"), "text").join(wanted.hint("merge"), ["id", "text_key"])  # never by a broadcast that the next size would not get
     texts = once(texts, "id", "text_key")
     sets = materialise(texts.select("id", "text").mapInArrow(_sets, "id long, shingles array<long>"), "sets")
     first = materialise(confirmed(nearest, sets), "links")
@@ -310,7 +310,7 @@ def without_near_duplicates(docs: DataFrame) -> DataFrame:
     alike = materialise(stay.where("n > 1").select("_stays"), "alike")
     packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col("doc_id").cast("long").alias("_id"))
     nameless = packed.where("_id is null").select("_row")
-    winning = packed.join(stay.where("n = 1"), F.col("_id") == F.col("_stays"), "left_semi").select("_row").unionByName(nameless)
+    winning = packed.join(stay.where("n = 1").hint("merge"), F.col("_id") == F.col("_stays"), "left_semi").select("_row").unionByName(nameless)
     if not alike.isEmpty():
         winning = winning.unionByName(packed.join(alike, F.col("_id") == F.col("_stays"), "left_semi").groupBy("_id").agg(F.first("_row").alias("_row")).select("_row"))
     return winning.select("_row.*")
