@@ -21,8 +21,8 @@ from rankfence.llm.common import materialise, release
 
 #: Queries that are broadcast at a time, about; a block of the file is an Arrow batch.
 QUERY_BLOCK = 1 << 12
-#: Cells per dimension; a cell number fits a byte.
-CELLS = 32
+#: Cells per dimension: as many as a byte tells apart, since wide cells leave most of a table open.
+CELLS = 256
 #: Vectors read first for each query, in multiples of k.
 FIRST_READ = 4
 #: Candidates that a task holds before it drops those that are no longer open.
