@@ -39,3 +39,14 @@ def test_rows_needed_for_the_runs_of_tables(spark, odd, tiny):
     rows = as_sql(spark, "isoefficiency_table", odd)
     assert {(r["fixture"], r["n"], r["run_rows"], r["samples"]) for r in rows} == {("uniform", 2400, 2400, 19), ("unequal", 9000, 9000, 71)}
     assert len(as_sql(spark, "isoefficiency_table", tiny)) == 36
+
+
+def test_merge_times_of_the_lists_of_tables(spark, odd):
+    rows = {(r["fixture"], r["p"]): r for r in as_sql(spark, "merge_cost_table", odd)}
+    assert {k: r["list_rows"] for k, r in rows.items() if k[0] == "uniform"} == {("uniform", 2): 250, ("uniform", 4): 250, ("uniform", 8): 250, ("uniform", 16): 250}
+    assert rows["unequal", 2]["list_rows"] == 100 and ("skewed", 2) not in rows
+
+
+def test_winner_of_the_merges_changes_with_the_list(spark):
+    rows = as_sql(spark, "merge_cost_table", "/root/testdata/sf0.01")
+    assert {r["winner"] for r in rows} == {"bitonic", "splitters"}
