@@ -50,3 +50,10 @@ def test_merge_times_of_the_lists_of_tables(spark, odd):
 def test_winner_of_the_merges_changes_with_the_list(spark):
     rows = as_sql(spark, "merge_cost_table", "/root/testdata/sf0.01")
     assert {r["winner"] for r in rows} == {"bitonic", "splitters"}
+
+
+def test_plans_for_the_elements_of_tables(spark, odd, tiny):
+    rows = as_sql(spark, "param_plan", odd)
+    assert {r["source"]: r["n"] for r in rows} == {"customer": 66, "supplier": 66, "part": 66, "orders": 2400, "lineitem": 9000}
+    assert all(r["runs"] * r["run_rows"] >= r["n"] and r["samples_per_run"] <= r["run_rows"] for r in rows)
+    assert len(as_sql(spark, "param_plan", tiny)) == 18
