@@ -57,3 +57,12 @@ def test_plans_for_the_elements_of_tables(spark, odd, tiny):
     assert {r["source"]: r["n"] for r in rows} == {"customer": 66, "supplier": 66, "part": 66, "orders": 2400, "lineitem": 9000}
     assert all(r["runs"] * r["run_rows"] >= r["n"] and r["samples_per_run"] <= r["run_rows"] for r in rows)
     assert len(as_sql(spark, "param_plan", tiny)) == 18
+
+
+def test_steps_for_the_runs_of_tables(spark, odd, tiny):
+    rows = {(r["fixture"], r["s"]): r for r in as_sql(spark, "seq_cost_table", odd)}
+    assert {(k[0], r["n"], r["runs"]) for k, r in rows.items()} == {("uniform", 2400, 1), ("unequal", 9000, 1)}
+    assert rows["uniform", 250]["merge"] == 0 and rows["uniform", 250]["memory"] == 2650
+    several = as_sql(spark, "seq_cost_table", "/root/testdata/sf0.1")
+    assert {(r["fixture"], r["n"]) for r in several} == {("uniform", 150000), ("skewed", 100000), ("unequal", 600000)} and all(r["merge"] > 0 for r in several)
+    assert len(as_sql(spark, "seq_cost_table", tiny)) == 9
