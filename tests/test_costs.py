@@ -5,6 +5,8 @@ from datetime import datetime
 import duckdb
 import pytest
 
+from rankfence.operators import baselines
+from rankfence.plans import profile
 from rankfence.plans.queries import ORACLE, QUERIES
 from tests.test_queries import cell
 
@@ -66,3 +68,25 @@ def test_steps_for_the_runs_of_tables(spark, odd, tiny):
     several = as_sql(spark, "seq_cost_table", "/root/testdata/sf0.1")
     assert {(r["fixture"], r["n"]) for r in several} == {("uniform", 150000), ("skewed", 100000), ("unequal", 600000)} and all(r["merge"] > 0 for r in several)
     assert len(as_sql(spark, "seq_cost_table", tiny)) == 9
+
+
+def test_traits_hold_on_a_table(spark, odd, tiny):
+    for d, n in ((odd, 2400), (tiny, 1500)):
+        rows = as_sql(spark, "method_traits", d)
+        assert len(rows) == 8 and {(r["n"], r["alpha"]) for r in rows} == {(n, n // 2)}
+
+
+def test_traits_of_odd_columns(spark):
+    schema = "v double, k long"
+    assert profile.kept_bounds(spark.createDataFrame([(None, 1)], schema), "v", "k", 10).count() == 0
+    for values in ([3.5], [7.0] * 40, [None, -2.0, 0.0, 1e9]):
+        rows = profile.kept_bounds(spark.createDataFrame(list(zip(values, range(len(values)), strict=True)), schema), "v", "k", 10).collect()
+        assert len(rows) == 8 and all(r["kept"] for r in rows if r["method"] in ("run_fences", "recursive_partition", "full_memory", "narrowing"))
+
+
+def test_a_method_off_its_bound_is_told(spark, monkeypatch):
+    df = spark.range(1000).selectExpr("cast(id as double) as v", "id as k")
+    monkeypatch.setattr(baselines, "partition_select", lambda df, value, fractions: spark.createDataFrame([(500.0,)], "value double"))
+    monkeypatch.setattr(baselines, "marker_quantiles", lambda df, value, fractions: spark.createDataFrame([(560.0,)], "estimate double"))
+    kept = {r["method"]: r["kept"] for r in profile.kept_bounds(df, "v", "k", 1200).collect()}
+    assert [m for m, ok in sorted(kept.items()) if not ok] == ["constant_markers", "recursive_partition"]
